@@ -1,8 +1,9 @@
 """Queries of this subpackage, by name; ORACLES has DuckDB SQL where SQL can express the whole result."""
 
-from . import sharding
+from . import quality, sharding
 
 QUERIES = {
+    "op1_quality_rules": quality.op1_quality_rules,
     "op9_shuffle_shards": sharding.op9_shuffle_shards,
 }
 
