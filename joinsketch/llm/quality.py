@@ -21,7 +21,9 @@ REJECT, ABSTAIN, KEEP = 0, 1, 2
 RULES = ("symbols", "capitals", "function_words", "repetition", "repeated_lines", "word_length", "exclamations", "length")
 ROUNDS = 25
 #: Weight of the prior belief in a rule, as a share of all documents, and that belief: how often it rejects, abstains, keeps.
-PRIOR_WEIGHT, PRIOR_BAD, PRIOR_GOOD = 0.1, (0.15, 0.65, 0.2), (0.001, 0.799, 0.2)
+PRIOR_WEIGHT, PRIOR_BAD, PRIOR_GOOD = 0.4, (0.15, 0.65, 0.2), (0.001, 0.799, 0.2)
+#: The same for the share of bad documents.
+SHARE_WEIGHT, PRIOR_SHARE = 0.2, 0.1
 
 
 def _count(text: Column, kinds: str) -> Column:
@@ -125,7 +127,7 @@ def fit(df: DataFrame, votes_column: str, rules: int = len(RULES), rounds: int =
 
         bad, good = (lambda b: b["n"] * b["q"]), (lambda b: b["n"] * (1 - b["q"]))
         rules = F.transform(places, lambda j: F.struct(rates(j, bad, PRIOR_BAD).alias("bad"), rates(j, good, PRIOR_GOOD).alias("good")))
-        return F.struct(((total(bad) + 1.0) / (total(lambda b: b["n"]) + 2.0)).alias("bad"), rules.alias("rules"))
+        return F.struct(((total(bad) + SHARE_WEIGHT * PRIOR_SHARE * total(lambda b: b["n"]) + PRIOR_SHARE) / ((1 + SHARE_WEIGHT) * total(lambda b: b["n"]) + 1.0)).alias("bad"), rules.alias("rules"))
 
     def believe(patterns, q):
         return F.transform(patterns, lambda p: F.struct(p["v"].alias("v"), p["n"].alias("n"), q(p).alias("q")))

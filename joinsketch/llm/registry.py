@@ -1,9 +1,10 @@
 """Queries of this subpackage, by name; ORACLES has DuckDB SQL where SQL can express the whole result."""
 
-from . import quality, sharding
+from . import quality, secrets, sharding
 
 QUERIES = {
     "op1_quality_rules": quality.op1_quality_rules,
+    "op7_secret_scan": secrets.op7_secret_scan,
     "op9_shuffle_shards": sharding.op9_shuffle_shards,
 }
 
