@@ -1,9 +1,11 @@
 """Queries of this subpackage, by name; ORACLES has DuckDB SQL where SQL can express the whole result."""
 
-from . import quality, secrets, sharding
+from . import bpe, pii, quality, secrets, sharding
 
 QUERIES = {
     "op1_quality_rules": quality.op1_quality_rules,
+    "op4_pii_spans": pii.op4_pii_spans,
+    "op5_bpe_roundtrip": bpe.op5_bpe_roundtrip,
     "op7_secret_scan": secrets.op7_secret_scan,
     "op9_shuffle_shards": sharding.op9_shuffle_shards,
 }
