@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import base64
 import hashlib
+import os
 import re
 from collections.abc import Iterator
 
@@ -26,6 +27,8 @@ TABLE_SIZE = 400_000
 #: The same for pairs of tokens.
 PAIRS = 1_000_000
 NEVER = 1 << 60
+#: Characters that are split at a time.
+LOT = 2_000_000
 
 
 class Vocabulary:
@@ -111,11 +114,17 @@ class PrefixEncoder:
 
     def _solve(self, end: int) -> int:
         """Last token of the prefix of this length; shorter prefixes are solved."""
-        ranks, data, last, valid = self.vocabulary.ranks, self.data, self.last, self.vocabulary.valid_pair
-        for start in range(max(0, end - self.vocabulary.longest), end):
-            token = ranks.get(data[start:end])
-            if token is not None and (valid(last[start], token) if start else self.vocabulary.stands(token)):
-                return token
+        v, data, last = self.vocabulary, self.data, self.last
+        rank, known = v.ranks.get, v._pairs.get
+        for start in range(end - v.longest if end > v.longest else 0, end):
+            token = rank(data[start:end])
+            if token is not None:
+                if start:
+                    valid = known((last[start], token))
+                    if valid or valid is None and v.valid_pair(last[start], token):
+                        return token
+                elif v.stands(token):
+                    return token
         raise ValueError("the vocabulary lacks a byte")
 
     def append(self, more: bytes) -> None:
@@ -124,6 +133,10 @@ class PrefixEncoder:
         for end in range(begin, len(self.data) + 1):
             self.last.append(self._solve(end))
 
+    def truncate(self, length: int) -> None:
+        """Keeps the first bytes; their prefixes stay solved."""
+        self.data, self.last = self.data[:length], self.last[: length + 1]
+
     def replace(self, start: int, stop: int, new: bytes) -> int:
         """Puts new bytes in place of start:stop; returns how many prefixes had to be solved again.
 
@@ -150,10 +163,22 @@ class PrefixEncoder:
         return out[::-1]
 
 
-def encode_word(vocabulary: Vocabulary, word: bytes) -> list[int]:
-    """One match of the pattern; a match that is a token is that token."""
-    whole = vocabulary.ranks.get(word)
-    return [whole] if whole is not None else PrefixEncoder(vocabulary, word).ids()
+def encode_words(vocabulary: Vocabulary, words: list[bytes]) -> list[list[int]]:
+    """Encodings of matches in sorted order: each starts from the prefix that it shares with the one before.
+
+    A match that is a token is that token.
+    """
+    out, encoder = [], PrefixEncoder(vocabulary)
+    for word in words:
+        whole = vocabulary.ranks.get(word)
+        if whole is not None:
+            out.append([whole])
+            continue
+        shared = len(os.path.commonprefix((encoder.data, word)))
+        encoder.truncate(shared)
+        encoder.append(word[shared:])
+        out.append(encoder.ids())
+    return out
 
 
 #: A blank next to other white space; elsewhere every blank begins a new match of the pattern.
@@ -169,49 +194,56 @@ def split_at_blanks(text: str) -> list[str]:
     return _TIGHT_BLANK.split(text) if _LOOSE_BLANK.search(text) else text.split(" ")
 
 
-class PartTable(dict):
-    """What make() gives for ' ' + part, kept for parts seen before."""
-
-    def __init__(self, make):
-        super().__init__()
-        self.make = make
-
-    def __missing__(self, part: str):
-        if len(self) >= TABLE_SIZE:
-            self.clear()
-        value = self[part] = self.make(" " + part)
-        return value
-
-
 class Encoder:
-    """Encodes texts as ids in decimal, and decodes them; keeps what it knows about words."""
+    """Encodes texts as ids in decimal, and decodes them; keeps what it knows about words and parts."""
 
     def __init__(self, path: str):
         self.vocabulary = Vocabulary.load(path)
         self.words: dict[str, list[int]] = {}
-        self.parts = PartTable(self.encode_part)
+        self.parts: dict[str, tuple[str, bytes, int]] = {}
         self.pattern = regex.compile(_tokenizer_assets.PATTERN)
 
-    def word(self, match: str) -> list[int]:
-        ids = self.words.get(match)
-        if ids is None:
-            if len(self.words) >= TABLE_SIZE:
-                self.words.clear()
-            ids = self.words[match] = encode_word(self.vocabulary, match.encode())
-        return ids
-
-    def encode_part(self, part: str) -> tuple[str, bytes, int]:
-        """(ids in decimal joined by blanks, the bytes they decode to, their number)."""
-        ids = [i for m in self.pattern.findall(part) for i in self.word(m)]
-        return " ".join(map(str, ids)), b"".join([self.vocabulary.tokens[i] for i in ids]), len(ids)
+    def _learn(self, parts: set[str], first: set[str]) -> None:
+        """Fills the tables for parts (behind a blank) and first parts (kept under a key that no part has)."""
+        if len(self.parts) > TABLE_SIZE:
+            self.parts.clear()
+        if len(self.words) > TABLE_SIZE:
+            self.words.clear()
+        missing = [(p, " " + p) for p in parts if p not in self.parts] + [("  " + p, p) for p in first if "  " + p not in self.parts]
+        matches = {key: self.pattern.findall(text) for key, text in missing}
+        new = sorted({m.encode(): m for ms in matches.values() for m in ms if m not in self.words}.items())
+        for (_, m), ids in zip(new, encode_words(self.vocabulary, [w for w, _ in new]), strict=True):
+            self.words[m] = ids
+        for key, ms in matches.items():
+            ids = [i for m in ms for i in self.words[m]]
+            self.parts[key] = " ".join(map(str, ids)), b"".join([self.vocabulary.tokens[i] for i in ids]), len(ids)
+
+    def encode_all(self, texts: list[str]) -> Iterator[tuple[str, bytes, int]]:
+        """Per text: ids in decimal joined by blanks, the bytes that they decode to, their number."""
+        for some in in_lots(texts):
+            split = [split_at_blanks(t) for t in some]
+            self._learn(set().union(*[s[1:] for s in split]), {s[0] for s in split if s[0]})
+            for first, *rest in split:
+                done = [self.parts["  " + first]] if first else []
+                done += map(self.parts.__getitem__, rest)
+                ids, decoded, n = zip(*done, strict=True) if done else ((), (), ())
+                yield " ".join(ids), b"".join(decoded), sum(n)
 
     def encode(self, text: str) -> tuple[str, bytes, int]:
-        first, *rest = split_at_blanks(text)
-        done = list(map(self.parts.__getitem__, rest))
-        if first:
-            done.insert(0, self.encode_part(first))
-        ids, decoded, n = zip(*done, strict=True) if done else ((), (), ())
-        return " ".join(ids), b"".join(decoded), sum(n)
+        return next(self.encode_all([text]))
+
+
+def in_lots(texts: list[str]) -> Iterator[list[str]]:
+    """Lists of texts of about LOT characters; a longer text is a list of its own."""
+    lot, size = [], 0
+    for t in texts:
+        if lot and size + len(t) > LOT:
+            yield lot
+            lot, size = [], 0
+        lot.append(t)
+        size += len(t)
+    if lot:
+        yield lot
 
 
 def encoded_column(text: Column, path: str = RANKS_PATH) -> Column:
@@ -220,7 +252,7 @@ def encoded_column(text: Column, path: str = RANKS_PATH) -> Column:
     def run(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         encoder = worker_state(f"bpe:{path}", lambda: Encoder(path))
         for texts in batches:
-            ids, decoded, n = zip(*[encoder.encode(t or "") for t in texts.to_pylist()], strict=True) if len(texts) else ((), (), ())
+            ids, decoded, n = zip(*encoder.encode_all([t or "" for t in texts.to_pylist()]), strict=True) if len(texts) else ((), (), ())
             yield pa.StructArray.from_arrays([pa.array(ids, pa.string()), pa.array(decoded, pa.binary()), pa.array(n, pa.int64())], ["ids", "decoded", "n"])
 
     return F.arrow_udf(run, "ids string, decoded binary, n bigint", F.ArrowUDFType.SCALAR_ITER)(text)
@@ -231,7 +263,7 @@ def digest_column(text: Column, path: str = RANKS_PATH) -> Column:
     def run(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         encoder = worker_state(f"bpe:{path}", lambda: Encoder(path))
         for texts in batches:
-            rows = [(n, hashlib.sha256(ids.encode()).hexdigest(), hashlib.sha256(decoded).hexdigest()) for ids, decoded, n in (encoder.encode(t or "") for t in texts.to_pylist())]
+            rows = [(n, hashlib.sha256(ids.encode()).hexdigest(), hashlib.sha256(decoded).hexdigest()) for ids, decoded, n in encoder.encode_all([t or "" for t in texts.to_pylist()])]
             n, a, b = zip(*rows, strict=True) if rows else ((), (), ())
             yield pa.StructArray.from_arrays([pa.array(n, pa.int64()), pa.array(a, pa.string()), pa.array(b, pa.string())], ["n", "ids_sha256", "decoded_sha256"])
 
