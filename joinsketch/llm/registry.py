@@ -1,9 +1,11 @@
 """Queries of this subpackage, by name; ORACLES has DuckDB SQL where SQL can express the whole result."""
 
-from . import bpe, pii, quality, secrets, sharding
+from . import bpe, packing, pii, quality, secrets, sharding, topk
 
 QUERIES = {
     "op1_quality_rules": quality.op1_quality_rules,
+    "op2_pack_documents": packing.op2_pack_documents,
+    "op3_topk_search": topk.op3_topk_search,
     "op4_pii_spans": pii.op4_pii_spans,
     "op5_bpe_roundtrip": bpe.op5_bpe_roundtrip,
     "op7_secret_scan": secrets.op7_secret_scan,
