@@ -9,7 +9,6 @@ from __future__ import annotations
 
 import base64
 import hashlib
-import os
 import re
 from collections.abc import Iterator
 
@@ -23,7 +22,7 @@ from .common import read, ship, worker_state
 
 RANKS_PATH = _tokenizer_assets.path("byte_bpe_50k.tiktoken")
 #: Entries of a worker's table of encoded words; it is emptied when full, results do not depend on it.
-TABLE_SIZE = 400_000
+TABLE_SIZE = 600_000
 #: The same for pairs of tokens.
 PAIRS = 1_000_000
 NEVER = 1 << 60
@@ -112,26 +111,28 @@ class PrefixEncoder:
         self.vocabulary, self.data, self.last = vocabulary, b"", [-1]
         self.append(data)
 
-    def _solve(self, end: int) -> int:
-        """Last token of the prefix of this length; shorter prefixes are solved."""
-        v, data, last = self.vocabulary, self.data, self.last
-        rank, known = v.ranks.get, v._pairs.get
-        for start in range(end - v.longest if end > v.longest else 0, end):
-            token = rank(data[start:end])
-            if token is not None:
-                if start:
-                    valid = known((last[start], token))
-                    if valid or valid is None and v.valid_pair(last[start], token):
-                        return token
-                elif v.stands(token):
-                    return token
-        raise ValueError("the vocabulary lacks a byte")
-
     def append(self, more: bytes) -> None:
         """Adds bytes at the end; what was solved stays."""
         begin, self.data = len(self.data) + 1, self.data + more
-        for end in range(begin, len(self.data) + 1):
-            self.last.append(self._solve(end))
+        self._solve(begin, len(self.data))
+
+    def _solve(self, begin: int, stop: int) -> None:
+        """Last tokens of the prefixes of these lengths; shorter prefixes are solved."""
+        v, data, last, longest = self.vocabulary, self.data, self.last, self.vocabulary.longest
+        rank, known = v.ranks.get, v._pairs.get
+        for end in range(begin, stop + 1):
+            for start in range(end - longest if end > longest else 0, end):
+                token = rank(data[start:end])
+                if token is not None:
+                    if start:
+                        valid = known((last[start], token))
+                        if valid or (valid is None and v.valid_pair(last[start], token)):
+                            break
+                    elif v.stands(token):
+                        break
+            else:
+                raise ValueError("the vocabulary lacks a byte")
+            last.append(token)
 
     def truncate(self, length: int) -> None:
         """Keeps the first bytes; their prefixes stay solved."""
@@ -150,7 +151,7 @@ class PrefixEncoder:
             if same >= self.vocabulary.longest:
                 self.last += old[end - shift :]
                 return end - start - 1
-            self.last.append(self._solve(end))
+            self._solve(end, end)
             behind = end - shift > stop and end > start + len(new)
             same = same + 1 if behind and old[end - shift] == self.last[end] else 0
         return len(self.data) - start
@@ -174,7 +175,12 @@ def encode_words(vocabulary: Vocabulary, words: list[bytes]) -> list[list[int]]:
         if whole is not None:
             out.append([whole])
             continue
-        shared = len(os.path.commonprefix((encoder.data, word)))
+        before = encoder.data
+        shared = 0
+        for x, y in zip(before, word, strict=False):
+            if x != y:
+                break
+            shared += 1
         encoder.truncate(shared)
         encoder.append(word[shared:])
         out.append(encoder.ids())
@@ -199,35 +205,49 @@ class Encoder:
 
     def __init__(self, path: str):
         self.vocabulary = Vocabulary.load(path)
-        self.words: dict[str, list[int]] = {}
-        self.parts: dict[str, tuple[str, bytes, int]] = {}
+        self.words: dict[str, tuple[str, bytes]] = {}
+        self.parts: dict[str, tuple[str, bytes]] = {}
         self.pattern = regex.compile(_tokenizer_assets.PATTERN)
 
+    def _matches(self, part: str) -> list[str]:
+        """Matches of the pattern; a blank and plain letters are one, as are those before a comma or full stop."""
+        if part.isascii() and part[:1] == " ":
+            if part[1:].isalpha():
+                return [part]
+            if part[-1] in ",." and part[1:-1].isalpha():
+                return [part[:-1], part[-1]]
+        return self.pattern.findall(part)
+
     def _learn(self, parts: set[str], first: set[str]) -> None:
         """Fills the tables for parts (behind a blank) and first parts (kept under a key that no part has)."""
         if len(self.parts) > TABLE_SIZE:
             self.parts.clear()
         if len(self.words) > TABLE_SIZE:
             self.words.clear()
-        missing = [(p, " " + p) for p in parts if p not in self.parts] + [("  " + p, p) for p in first if "  " + p not in self.parts]
-        matches = {key: self.pattern.findall(text) for key, text in missing}
-        new = sorted({m.encode(): m for ms in matches.values() for m in ms if m not in self.words}.items())
+        missing = [(p, " " + p) for p in parts.difference(self.parts)] + [("  " + p, p) for p in first if "  " + p not in self.parts]
+        matches = [(key, self._matches(text)) for key, text in missing]
+        words, tokens = self.words, self.vocabulary.tokens
+        new = sorted({m.encode(): m for _, ms in matches for m in ms if m not in words}.items())
         for (_, m), ids in zip(new, encode_words(self.vocabulary, [w for w, _ in new]), strict=True):
-            self.words[m] = ids
-        for key, ms in matches.items():
-            ids = [i for m in ms for i in self.words[m]]
-            self.parts[key] = " ".join(map(str, ids)), b"".join([self.vocabulary.tokens[i] for i in ids]), len(ids)
+            words[m] = (" ".join(map(str, ids)), b"".join([tokens[i] for i in ids]))
+        for key, ms in matches:
+            if len(ms) == 1:
+                self.parts[key] = words[ms[0]]
+            else:
+                done = [words[m] for m in ms]
+                self.parts[key] = " ".join([d[0] for d in done]), b"".join([d[1] for d in done])
 
     def encode_all(self, texts: list[str]) -> Iterator[tuple[str, bytes, int]]:
         """Per text: ids in decimal joined by blanks, the bytes that they decode to, their number."""
         for some in in_lots(texts):
             split = [split_at_blanks(t) for t in some]
-            self._learn(set().union(*[s[1:] for s in split]), {s[0] for s in split if s[0]})
-            for first, *rest in split:
+            firsts = [s.pop(0) for s in split]
+            self._learn(set().union(*split), {f for f in firsts if f})
+            for first, rest in zip(firsts, split, strict=True):
                 done = [self.parts["  " + first]] if first else []
                 done += map(self.parts.__getitem__, rest)
-                ids, decoded, n = zip(*done, strict=True) if done else ((), (), ())
-                yield " ".join(ids), b"".join(decoded), sum(n)
+                ids = " ".join([d[0] for d in done])
+                yield ids, b"".join([d[1] for d in done]), ids.count(" ") + 1 if ids else 0
 
     def encode(self, text: str) -> tuple[str, bytes, int]:
         return next(self.encode_all([text]))

@@ -43,12 +43,13 @@ class PieceEncoder:
             split = [split_at_blanks(t) for t in some]
             if len(self.parts) > TABLE_SIZE:
                 self.parts.clear()
-            missing = [(p, " " + p) for p in set().union(*[s[1:] for s in split]) if p not in self.parts]
-            missing += [("  " + p, p) for p in {s[0] for s in split if s[0]} if "  " + p not in self.parts]
+            firsts = [s.pop(0) for s in split]
+            missing = [(p, " " + p) for p in set().union(*split).difference(self.parts)]
+            missing += [("  " + p, p) for p in set(firsts) if p and "  " + p not in self.parts]
             # A first part has a key that begins with blanks, as no other part does.
             for (key, _), e in zip(missing, self.tokenizer.encode_batch_fast([t for _, t in missing], add_special_tokens=False), strict=True):
                 self.parts[key] = np.array(e.ids, "<u4").tobytes()
-            for first, *rest in split:
+            for first, rest in zip(firsts, split, strict=True):
                 yield b"".join([*([self.parts["  " + first]] if first else []), *map(self.parts.__getitem__, rest)])
 
 

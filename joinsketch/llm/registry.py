@@ -1,6 +1,6 @@
 """Queries of this subpackage, by name; ORACLES has DuckDB SQL where SQL can express the whole result."""
 
-from . import bpe, packing, pii, quality, secrets, sharding, topk
+from . import bpe, packing, pii, quality, secrets, sharding, simhash, topk
 
 QUERIES = {
     "op1_quality_rules": quality.op1_quality_rules,
@@ -10,6 +10,7 @@ QUERIES = {
     "op5_bpe_roundtrip": bpe.op5_bpe_roundtrip,
     "op7_secret_scan": secrets.op7_secret_scan,
     "op9_shuffle_shards": sharding.op9_shuffle_shards,
+    "op10_simhash_groups": simhash.op10_simhash_groups,
 }
 
 ORACLES: dict[str, str] = {}
