@@ -1,8 +1,33 @@
 """All queries of the engine by name, with their DuckDB counterparts."""
 
-QUERIES: dict = {}
+from __future__ import annotations
+
+import importlib
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
 
 
-def entry(spark, sf_dir):
-    raise NotImplementedError
+def query(name: str, sql: str | None = None):
+    """Registers a function of (spark, sf_dir), and the SQL that gives the same rows."""
+
+    def add(f):
+        if name in QUERIES:
+            raise ValueError(f"two queries are named {name}")
+        QUERIES[name] = f
+        if sql is not None:
+            ORACLES[name] = sql
+        return f
+
+    return add
+
+
+def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return QUERIES["star_band_estimates"](spark, sf_dir)
+
+
+for _module in ("star_queries", "sketch_queries", "grid_queries", "operator_queries", "stream_queries"):
+    importlib.import_module(f"joinsketch.plans.{_module}")
