@@ -59,8 +59,8 @@ def with_counts(df: DataFrame, text: str = "text") -> tuple[DataFrame, str]:
     places = F.when(last >= 0, F.sequence(F.lit(0), last)).otherwise(F.array().cast("array<int>"))
     out = out.withColumn(windows, F.transform(places, lambda i: F.xxhash64(*[F.get(F.col(hashes), i + j) for j in range(WINDOW)])))
     lines = F.filter(F.split(t, "\n"), lambda x: F.rlike(x, F.lit("[^\\x20\\x09-\\x0D]")))
-    out = out.withColumn(
-        counts,
+    # explode() of one struct keeps the optimiser from copying these expressions into every later use of a count.
+    once = F.array(
         F.struct(
             F.size(words).cast("bigint").alias("n_words"),
             F.char_length(F.array_join(words, "")).cast("bigint").alias("word_chars"),
@@ -72,7 +72,7 @@ def with_counts(df: DataFrame, text: str = "text") -> tuple[DataFrame, str]:
             F.size(F.array_intersect(F.transform(words, F.lower), F.array(*map(F.lit, FUNCTION_WORDS)))).cast("bigint").alias("n_function"),
         ),
     )
-    return out.select(*[col(c) for c in df.columns], counts), counts
+    return out.select(*[col(c) for c in df.columns], F.explode(once).alias(counts)), counts
 
 
 def base_failed(c: Column) -> Column:
