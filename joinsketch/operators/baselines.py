@@ -88,4 +88,4 @@ def theta_intersection(left: DataFrame, lk: str, right: DataFrame, rk: str, lg_k
 def optimiser_rows(spark: SparkSession, df: DataFrame) -> int | None:
     """The optimiser's own estimate of a frame's rows, if its tables carry statistics."""
     rows = df._jdf.queryExecution().optimizedPlan().stats().rowCount()
-    return int(rows.get().toString()) if rows.isDefined() else None
+    return int(str(rows.get())) if rows.isDefined() else None
