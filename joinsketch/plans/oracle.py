@@ -84,7 +84,7 @@ ei AS (SELECT c1, c2, sel1 * sel2 * cr / da / db AS e, NULL::BIGINT AS tracked F
 each AS (SELECT 'lossless' AS estimator, * FROM el UNION ALL SELECT 'tiled', * FROM et UNION ALL SELECT 'counting', * FROM ec UNION ALL SELECT 'independence', * FROM ei),
 names AS (SELECT unnest(['lossless', 'tiled', 'counting', 'independence']) AS estimator),
 rows AS (SELECT t.c1, t.c2, round(sel1, 6) AS sel1, true_size, n.estimator, round(coalesce(e, 0.0), 6) AS size_estimate,
-  CASE WHEN n.estimator = 'independence' THEN NULL ELSE coalesce(tracked, 0) END AS tracked_pairs,
+  coalesce(tracked, 0) AS tracked_pairs,
   CASE WHEN n.estimator = 'independence' THEN 'ok' WHEN coalesce(tracked, 0) = 0 THEN 'empty' WHEN tracked < 30 THEN 'low_support' ELSE 'ok' END AS status
   FROM truth t CROSS JOIN names n JOIN sel1 s ON s.c1 = t.c1 LEFT JOIN each x ON x.c1 = t.c1 AND x.c2 = t.c2 AND x.estimator = n.estimator),
 errors AS (SELECT *, round(CASE WHEN size_estimate <= 0 THEN 'inf'::DOUBLE ELSE greatest(size_estimate / true_size, true_size / size_estimate) END, 6) AS q_error FROM rows)"""

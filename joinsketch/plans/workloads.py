@@ -150,9 +150,8 @@ def estimates(w: Star, spark: SparkSession, sf: str) -> DataFrame:
         found = df if found is None else found.unionByName(df)
     truth = true_sizes(w, spark, sf, c1, c2).join(s1, "c1").select("c1", "c2", F.round("sel1", 6).alias("sel1"), "true_size", F.explode(F.array(*map(F.lit, ESTIMATORS))).alias("estimator"))
     rows = truth.join(found, ["c1", "c2", "estimator"], "left")
-    flatly = F.col("estimator") == "independence"
     rows = rows.select(
         "c1", "c2", "sel1", "true_size", "estimator", F.round(F.coalesce("size_estimate", F.lit(0.0)), 6).alias("size_estimate"),
-        F.when(~flatly, F.coalesce("tracked_pairs", F.lit(0))).cast("bigint").alias("tracked_pairs"), F.coalesce("status", F.lit("empty")).alias("status"),
+        F.coalesce("tracked_pairs", F.lit(0)).cast("bigint").alias("tracked_pairs"), F.coalesce("status", F.lit("empty")).alias("status"),
     )
     return rows.withColumn("q_error", F.round(q_error(F.col("size_estimate"), F.col("true_size")), 6))
