@@ -21,7 +21,7 @@ def rotate(df: DataFrame, conv: str = "conv_id", turn: str = "turn", role: str =
     conversation of system messages only has none. Messages are ordered by turn, role and text; `position` counts
     from 0. `start` and `stop` are code points of the whole rendered dialogue, which is the concatenation of
     `rendered` by position. Only the text and end mark of the assistant's messages are trained on: `mask_start` and
-    `mask_stop`, null for others. A null role is 'unknown', a null text empty, a null turn comes first; null
+    `mask_stop`, -1 for others. A null role is 'unknown', a null text empty, a null turn comes first; null
     conversation ids are one conversation. Repeated rows are repeated messages.
     """
     rows = df.select(
@@ -44,7 +44,7 @@ def rotate(df: DataFrame, conv: str = "conv_id", turn: str = "turn", role: str =
     mine = F.col("as_role") == "assistant"
 
     def where(c: Column) -> Column:
-        return F.when(mine, c.cast("bigint"))
+        return F.when(mine, c).otherwise(F.lit(-1)).cast("bigint")
 
     return done.select(
         F.col("c").alias(conv), "perspective", (F.col("first") + F.col("rank")).cast("bigint").alias("position"), F.col("t").alias(turn), "as_role", "rendered", "start",
@@ -68,7 +68,7 @@ w AS (
   SELECT *, row_number() OVER o - 1 AS position, coalesce(sum(length(rendered)) OVER (o ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS start
   FROM d WINDOW o AS (PARTITION BY conv_id, perspective ORDER BY turn NULLS FIRST, r, x))
 SELECT conv_id, perspective, position::BIGINT AS position, turn, as_role, rendered, start::BIGINT AS start, (start + length(rendered))::BIGINT AS stop,
-  CASE WHEN as_role = 'assistant' THEN (start + length(head))::BIGINT END AS mask_start,
-  CASE WHEN as_role = 'assistant' THEN (start + length(rendered) - 1)::BIGINT END AS mask_stop
+  CASE WHEN as_role = 'assistant' THEN (start + length(head))::BIGINT ELSE -1 END AS mask_start,
+  CASE WHEN as_role = 'assistant' THEN (start + length(rendered) - 1)::BIGINT ELSE -1 END AS mask_stop
 FROM w
 """
