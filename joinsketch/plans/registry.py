@@ -1,8 +1,7 @@
-"""All queries of the engine by name, with their DuckDB counterparts."""
+"""Where query modules register their queries and the SQL that gives the same rows."""
 
 from __future__ import annotations
 
-import importlib
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -23,11 +22,3 @@ def query(name: str, sql: str | None = None):
         return f
 
     return add
-
-
-def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return QUERIES["star_band_estimates"](spark, sf_dir)
-
-
-for _module in ("star_queries", "sketch_queries", "grid_queries", "operator_queries", "stream_queries"):
-    importlib.import_module(f"joinsketch.plans.{_module}")

@@ -12,21 +12,24 @@ from joinsketch.streaming.streams import RunningGrid, RunningSketch, each_batch,
 from . import oracle as O
 from .registry import query
 
-day = F.date_format("start", "yyyy-MM-dd HH:mm").alias("start")
+
+def day():
+    return F.date_format("start", "yyyy-MM-dd HH:mm").alias("start")
 
 
 def counts(window, name, sql):
     def run(s, d):
-        w = events_stream(s, d).groupBy(window.alias("w"), "event_type").agg(F.count(F.lit(1)).alias("n"))
-        return to_table(w.select(F.col("w.start").alias("start"), "event_type", "n"), "complete").select(day, "event_type", "n")
+        w = events_stream(s, d).groupBy(window().alias("w"), "event_type").agg(F.count(F.lit(1)).alias("n"))
+        return to_table(w.select(F.col("w.start").alias("start"), "event_type", "n"), "complete").select(day(), "event_type", "n")
 
     query(name, sql)(run)
 
 
 _FMT = "strftime(start, '%Y-%m-%d %H:%M') AS start"
-counts(F.window("ts", "1 day"), "stream_tumbling", f"SELECT {_FMT}, event_type, n FROM (SELECT time_bucket(INTERVAL 1 DAY, ts) AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2)")
+
+counts(lambda: F.window("ts", "1 day"), "stream_tumbling", f"SELECT {_FMT}, event_type, n FROM (SELECT time_bucket(INTERVAL 1 DAY, ts) AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2)")
 counts(
-    F.window("ts", "2 days", "1 day"), "stream_sliding",
+    lambda: F.window("ts", "2 days", "1 day"), "stream_sliding",
     f"SELECT {_FMT}, event_type, n FROM (SELECT start, event_type, count(*) AS n FROM (SELECT event_type, unnest([date_trunc('day', ts), date_trunc('day', ts) - INTERVAL 1 DAY]) AS start FROM events) GROUP BY 1, 2)",
 )
 
@@ -35,14 +38,14 @@ counts(
 FROM (SELECT *, coalesce(ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) >= INTERVAL 30 MINUTE, true) AS gap FROM events)) GROUP BY user_id, g)""")
 def stream_session(s, d):
     w = events_stream(s, d).groupBy(F.session_window("ts", "30 minutes").alias("w"), "user_id").agg(F.count(F.lit(1)).alias("n"))
-    return to_table(w.select(F.col("w.start").alias("start"), "user_id", "n"), "complete").select(day, "user_id", "n")
+    return to_table(w.select(F.col("w.start").alias("start"), "user_id", "n"), "complete").select(day(), "user_id", "n")
 
 
 @query("stream_watermark")
 def stream_watermark(s, d):
     """Append mode: a window leaves once the watermark has passed its end, late rows are dropped."""
     w = events_stream(s, d).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day").alias("w")).agg(F.count(F.lit(1)).alias("n"))
-    return to_table(w.select(F.col("w.start").alias("start"), "n"), "append").select(day, "n")
+    return to_table(w.select(F.col("w.start").alias("start"), "n"), "append").select(day(), "n")
 
 
 @query("stream_sketch_by_day", f"""SELECT {_FMT}, h, mult FROM (SELECT *, row_number() OVER (PARTITION BY start ORDER BY h) AS r FROM
@@ -51,7 +54,7 @@ def stream_sketch_by_day(s, d):
     rows = to_table(hashes_by_window(events_stream(s, d), "user_id", "1 day", "40 days"), "update")
     last = rows.groupBy("start", "h").agg(F.max("mult").alias("mult"))
     r = F.row_number().over(Window.partitionBy("start").orderBy("h"))
-    return last.withColumn("r", r).filter("r <= 20").select(day, "h", "mult")
+    return last.withColumn("r", r).filter("r <= 20").select(day(), "h", "mult")
 
 
 @query("stream_running_sketch", f"SELECT * FROM {O.sketch('events', 'user_id', 50)}")

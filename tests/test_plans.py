@@ -8,7 +8,7 @@ import pytest
 import __spark_entry__ as entry
 from joinsketch.operators import bottomk, starjoin
 from joinsketch.plans import advisor
-from joinsketch.plans.registry import ORACLES, QUERIES
+from joinsketch.plans.queries import ORACLES, QUERIES
 from joinsketch.plans.workloads import STARS
 from joinsketch.sources.tables import table
 
