@@ -3,7 +3,7 @@
 Each rule looks at counts of one text and says keep, reject or nothing. The counts of distinct vote patterns (at
 most 3 to the power of the number of rules, whatever the corpus size) are all that the estimation needs. It
 estimates, without labels, how often each rule casts each vote on good and on bad documents, and a document is
-kept when its posterior probability of being good is at least one half.
+kept when its posterior probability of being good is at least one half. An abstention says nothing about a document.
 """
 
 from __future__ import annotations
@@ -21,9 +21,9 @@ REJECT, ABSTAIN, KEEP = 0, 1, 2
 RULES = ("symbols", "capitals", "function_words", "repetition", "repeated_lines", "word_length", "exclamations", "length")
 ROUNDS = 25
 #: Weight of the prior belief in a rule, as a share of all documents, and that belief: how often it rejects, abstains, keeps.
-PRIOR_WEIGHT, PRIOR_BAD, PRIOR_GOOD = 0.4, (0.15, 0.65, 0.2), (0.001, 0.799, 0.2)
+PRIOR_WEIGHT, PRIOR_BAD, PRIOR_GOOD = 0.01, (0.2, 0.6, 0.2), (0.001, 0.799, 0.2)
 #: The same for the share of bad documents.
-SHARE_WEIGHT, PRIOR_SHARE = 0.2, 0.1
+SHARE_WEIGHT, PRIOR_SHARE = 1.0, 0.08
 
 
 def _count(text: Column, kinds: str) -> Column:
@@ -101,7 +101,7 @@ def votes(c: Column) -> Column:
 
 def _log_odds(model: Column, pattern: Column) -> Column:
     """Log odds of bad against good."""
-    each = F.zip_with(model["rules"], pattern, lambda r, v: F.log(F.get(r["bad"], v)) - F.log(F.get(r["good"], v)))
+    each = F.zip_with(model["rules"], pattern, lambda r, v: F.when(v == ABSTAIN, 0.0).otherwise(F.log(F.get(r["bad"], v)) - F.log(F.get(r["good"], v))))
     return F.log(model["bad"]) - F.log(1 - model["bad"]) + F.aggregate(each, F.lit(0.0), lambda a, x: a + x)
 
 
@@ -143,7 +143,7 @@ def posterior(pattern: Column, model: dict) -> Column:
     """Probability that a document with these votes is good."""
     odds = F.log(F.lit(model["bad"])) - F.log(1 - F.lit(model["bad"]))
     for j, r in enumerate(model["rules"]):
-        weights = F.array(*[F.log(F.lit(b)) - F.log(F.lit(g)) for b, g in zip(r["bad"], r["good"], strict=True)])
+        weights = F.array(*[F.log(F.lit(b)) - F.log(F.lit(g)) if v != ABSTAIN else F.lit(0.0) for v, (b, g) in enumerate(zip(r["bad"], r["good"], strict=True))])
         odds = odds + F.get(weights, F.get(pattern, F.lit(j)))
     return 1 / (1 + F.exp(odds))
 
