@@ -8,7 +8,9 @@ groups of bounded size are packed side by side, so that one group's last bins ar
 from __future__ import annotations
 
 import os
+import sys
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -37,22 +39,47 @@ class PieceEncoder:
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
         self.parts: dict[str, bytes] = {}
+        self.units: dict[str, bytes] = {}
+
+    def _units(self, part: str) -> tuple[str, ...]:
+        """Stretches that are encoded apart: plain letters behind a blank end before a comma or full stop."""
+        if part[-1] in ",." and part[0] == " " and part.isascii() and part[1:-1].isalpha():
+            return part[:-1], part[-1]
+        return (part,)
+
+    def _learn(self, missing: list[tuple[str, str]]) -> None:
+        if len(self.units) > TABLE_SIZE:
+            self.units.clear()
+        units = self.units
+        cut = [(key, self._units(text)) for key, text in missing]
+        new = list({u for _, us in cut for u in us if u not in units})
+        for unit, e in zip(new, self.tokenizer.encode_batch_fast(new, add_special_tokens=False), strict=True):
+            units[unit] = _bytes_of(e.ids)
+        for key, us in cut:
+            self.parts[key] = units[us[0]] if len(us) == 1 else units[us[0]] + units[us[1]]
 
     def encode_all(self, texts: list[str]) -> Iterator[bytes]:
         for some in in_lots(texts):
             split = [split_at_blanks(t) for t in some]
-            if len(self.parts) > TABLE_SIZE:
-                self.parts.clear()
             firsts = [s.pop(0) for s in split]
             missing = [(p, " " + p) for p in set().union(*split).difference(self.parts)]
-            missing += [("  " + p, p) for p in set(firsts) if p and "  " + p not in self.parts]
             # A first part has a key that begins with blanks, as no other part does.
-            for (key, _), e in zip(missing, self.tokenizer.encode_batch_fast([t for _, t in missing], add_special_tokens=False), strict=True):
-                self.parts[key] = np.array(e.ids, "<u4").tobytes()
+            missing += [("  " + p, p) for p in set(firsts) if p and "  " + p not in self.parts]
+            if len(self.parts) + len(missing) > TABLE_SIZE:
+                self.parts.clear()
+                missing = [(p, " " + p) for p in set().union(*split)] + [("  " + p, p) for p in set(firsts) if p]
+            self._learn(missing)
             for first, rest in zip(firsts, split, strict=True):
                 yield b"".join([*([self.parts["  " + first]] if first else []), *map(self.parts.__getitem__, rest)])
 
 
+def _bytes_of(ids: list[int]) -> bytes:
+    a = array("I", ids)
+    if sys.byteorder == "big":
+        a.byteswap()
+    return a.tobytes()
+
+
 def pieces_column(text: Column, limit: int = SEQUENCE, with_ids: bool = False, path: str = TOKENIZER_PATH) -> Column:
     """PIECE_TYPE: a text's ids and END_ID, cut if longer than limit; only the first piece may then be shorter.
 
