@@ -4,6 +4,8 @@ Each rule looks at counts of one text and says keep, reject or nothing. The coun
 most 3 to the power of the number of rules, whatever the corpus size) are all that the estimation needs. It
 estimates, without labels, how often each rule casts each vote on good and on bad documents, and a document is
 kept when its posterior probability of being good is at least one half. An abstention says nothing about a document.
+Evidence is one vote pattern per distinct text that passes the base: copies are no new evidence, and what the base
+turns away needs no verdict. No rule may reject good documents more often than bad ones, so that the classes keep their names.
 """
 
 from __future__ import annotations
@@ -110,7 +112,8 @@ def fit(df: DataFrame, votes_column: str, rules: int = len(RULES), rounds: int =
 
     It starts from a belief that a document which some rule rejects is likely bad. Returns the share of bad
     documents and per rule the rates of (reject, abstain, keep) on bad and on good ones: a value of fixed size.
-    An empty table gives the prior belief.
+    An empty table gives the prior belief. Where the rate of rejects on good documents would exceed that on bad
+    ones, both are their common rate, the likeliest one under the order: such a vote says nothing.
     """
     counted = df.groupBy(col(votes_column).alias("v")).agg(F.count(F.lit(1)).cast("double").alias("n"))
     row = counted.agg(F.sort_array(F.collect_list(F.struct("v", "n"))).alias("patterns"))
@@ -126,7 +129,16 @@ def fit(df: DataFrame, votes_column: str, rules: int = len(RULES), rounds: int =
             return F.array(*[(cast(j, v, w) + weight * x) / (total(w) + weight) for v, x in enumerate(prior)])
 
         bad, good = (lambda b: b["n"] * b["q"]), (lambda b: b["n"] * (1 - b["q"]))
-        rules = F.transform(places, lambda j: F.struct(rates(j, bad, PRIOR_BAD).alias("bad"), rates(j, good, PRIOR_GOOD).alias("good")))
+
+        def ordered(r):
+            """r, with one reject rate for both classes (weighted by their sizes) where that of the good ones is larger."""
+            x, y = total(bad), total(good)
+            common = (F.get(r["bad"], REJECT) * x + F.get(r["good"], REJECT) * y) / F.greatest(x + y, F.lit(1e-9))
+            rest = lambda c: (1 - common) / (1 - F.get(r[c], REJECT))
+            same = lambda c: F.array(common, F.get(r[c], ABSTAIN) * rest(c), F.get(r[c], KEEP) * rest(c)).alias(c)
+            return F.when(F.get(r["bad"], REJECT) < F.get(r["good"], REJECT), F.struct(same("bad"), same("good"))).otherwise(r)
+
+        rules = F.transform(places, lambda j: let(F.struct(rates(j, bad, PRIOR_BAD).alias("bad"), rates(j, good, PRIOR_GOOD).alias("good")), ordered))
         return F.struct(((total(bad) + SHARE_WEIGHT * PRIOR_SHARE * total(lambda b: b["n"]) + PRIOR_SHARE) / ((1 + SHARE_WEIGHT) * total(lambda b: b["n"]) + 1.0)).alias("bad"), rules.alias("rules"))
 
     def believe(patterns, q):
@@ -139,6 +151,12 @@ def fit(df: DataFrame, votes_column: str, rules: int = len(RULES), rounds: int =
     return found.asDict(recursive=True)
 
 
+def evidence(voted: DataFrame, counts: str, votes_column: str, text_hash: Column) -> DataFrame:
+    """The votes on each distinct text (by a 64-bit hash) that passes the base."""
+    h = fresh(voted, "_text")[0]
+    return voted.filter(~base_failed(F.col(counts))).select(text_hash.alias(h), col(votes_column)).distinct().select(col(votes_column))
+
+
 def posterior(pattern: Column, model: dict) -> Column:
     """Probability that a document with these votes is good."""
     odds = F.log(F.lit(model["bad"])) - F.log(1 - F.lit(model["bad"]))
@@ -166,7 +184,7 @@ def judge(df: DataFrame, text: str = "text") -> DataFrame:
     counted, c = with_counts(df, text)
     v = fresh(df, "_votes")[0]
     voted = counted.withColumn(v, votes(F.col(c)))
-    return _judged(voted, c, v, fit(voted.select(v), v))
+    return _judged(voted, c, v, fit(evidence(voted, c, v, F.xxhash64(col(text))), v))
 
 
 def _judged(voted: DataFrame, c: str, v: str, model: dict) -> DataFrame:
@@ -180,7 +198,7 @@ def filter_quality(df: DataFrame, text: str = "text") -> DataFrame:
     counted, c = with_counts(df, text)
     v = fresh(counted, "_votes")[0]
     voted = counted.withColumn(v, votes(F.col(c)))
-    model = fit(voted.select(v), v)
+    model = fit(evidence(voted, c, v, F.xxhash64(col(text))), v)
     keep = ~base_failed(F.col(c)) & (posterior(F.col(v), model) >= 0.5)
     return voted.filter(keep).select(*[col(x) for x in df.columns])
 
@@ -188,8 +206,8 @@ def filter_quality(df: DataFrame, text: str = "text") -> DataFrame:
 def op1_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read(spark, sf_dir, "documents").select("doc_id", "text")
     counted, c = with_counts(docs)
-    slim = cut(counted.select("doc_id", c).withColumn("_votes", votes(F.col(c))))
-    judged = _judged(slim, c, "_votes", fit(slim, "_votes"))
+    slim = cut(counted.select("doc_id", F.xxhash64("text").alias("_text"), c).withColumn("_votes", votes(F.col(c))))
+    judged = _judged(slim, c, "_votes", fit(evidence(slim, c, "_votes", F.col("_text")), "_votes"))
     n = F.col("counts")
     return judged.select(
         "doc_id", n["n_words"].alias("n_words"), n["word_chars"].alias("word_chars"), n["n_symbols"].alias("n_symbols"),

@@ -59,6 +59,23 @@ def test_verdicts_agree_with_labels(spark):
     assert good.kept.mean() > 0.98 and bad.kept.mean() < 0.2
 
 
+@pytest.mark.parametrize("hot", ["too short", "", "## $$ %% && BUY NOW !!! ## $$ %% && WIN BIG !!! << >> ** || ## $$ %% so much of it", "a b c d e f g h i j k l"])
+def test_copies_are_no_evidence(spark, hot):
+    """A text that makes up a third of all rows turns no verdict on the others."""
+    docs = read(spark, "/root/testdata/sf0.01", "documents").select("doc_id", "text")
+    copies = spark.range(500).select((-1 - F.col("id")).alias("doc_id"), F.lit(hot).alias("text"))
+    verdicts = lambda df: {r.doc_id: r.kept for r in quality.judge(df).filter("doc_id >= 0").select("doc_id", "kept").collect()}
+    assert verdicts(docs.union(copies)) == verdicts(docs)
+
+
+def test_rejects_never_speak_for_good(spark):
+    """Also where most texts get one reject and few none, a reject vote is at most silent."""
+    rows = [([0, 1, 1],)] * 900 + [([1, 1, 2],)] * 60 + [([0, 0, 1],)] * 40
+    model = quality.fit(spark.createDataFrame(rows, "v array<int>"), "v", 3)
+    for r in model["rules"]:
+        assert r["bad"][0] >= r["good"][0] - 1e-12 and abs(sum(r["bad"]) - 1) < 1e-9 and abs(sum(r["good"]) - 1) < 1e-9
+
+
 # --- personal data ----------------------------------------------------------------------------------------------
 BASE = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
 
