@@ -13,17 +13,11 @@ from pyspark.sql import functions as F
 from .common import col, cut, fresh, read, ship
 from .components import components
 from .golay import keys
+from .overlap import similar_groups, words_of
 
 SEED = 42
 #: Rows compared at a time, and edges held before they are reduced to a forest.
 EDGES = 500_000
-# The pipeline's stage: single words with two seeds find candidates, shingles of three words verify them.
-CANDIDATE_SEEDS, VERIFY_WORDS, VERIFY_BITS = (1, 2), 3, 11
-
-
-def words_of(text: str | None) -> list[bytes]:
-    """Words between ASCII white space, A-Z in lower case."""
-    return (text or "").encode().lower().split()
 
 
 def fingerprint(words: list[bytes], width: int, seed: int = SEED) -> int:
@@ -176,17 +170,17 @@ def near_duplicates(df: DataFrame, key: str = "doc_id", text: str = "text", word
 def drop_near_duplicates(df: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """df with one row of each group of exact and near copies: the one of smallest key (of equal ones, the first).
 
-    Candidates share a fuzzy key of a word fingerprint under one of two seeds; a pair is linked if its fingerprints
-    of three-word shingles differ in at most 11 of 64 bits, which estimates a similarity of 0.8 on five-word shingles
-    with its edits. Texts with the same words are one node. Null and blank texts are copies of each other. Columns stay as they are.
+    A pair is linked if, and only if, its sets of five-word shingles have a Jaccard similarity of at least 0.8. Texts
+    with the same words are one node. Null and blank texts are copies of each other. Columns stay as they are.
     """
     ship(df.sparkSession)
-    kinds = {f"c{i}": (1, s) for i, s in enumerate(CANDIDATE_SEEDS)} | {"v": (VERIFY_WORDS, SEED)}
     row, prints = fresh(df, "_row", "_prints")
-    placed = df.withColumn(prints, fingerprints_column(col(text), kinds)).withColumn(row, F.struct(col(key).cast("bigint").alias("k"), F.monotonically_increasing_id().alias("r")))
+    placed = df.withColumn(prints, fingerprints_column(col(text), {})).withColumn(row, F.struct(col(key).cast("bigint").alias("k"), F.monotonically_increasing_id().alias("r")))
     placed = cut(placed)
-    slim = placed.select(F.col(f"{row}.k").alias("k"), F.col(f"{row}.r").alias("r"), *[F.col(f"{prints}.{c}").alias(c) for c in [*kinds, "same"]])
-    found = group(slim, "same", list(kinds)[:-1], "v", VERIFY_BITS, "r", "first")
+    slim = placed.select(F.col(f"{row}.k").alias("k"), F.col(f"{row}.r").alias("r"), F.col(f"{prints}.same").alias("same"))
+    firsts = cut(slim.groupBy("same").agg(F.min("r").alias("node")))
+    nodes = cut(placed.select(F.col(f"{row}.r").alias("node"), col(text).alias("text")).join(firsts, "node", "left_semi"))
+    found = slim.join(firsts, "same").join(similar_groups(nodes), "node", "left").withColumn("first", F.coalesce("root", "node"))
     kept = found.groupBy("first").agg(F.min(F.struct(F.col("k").isNull(), "k", "r")).alias("best")).select(F.col("best.r").alias("kept_row"))
     return placed.join(kept, F.col(f"{row}.r") == F.col("kept_row"), "left_semi").select(*[col(c) for c in df.columns])
 

@@ -7,7 +7,7 @@ import xxhash
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from joinsketch.llm import chat, components, golay, licenses, registry, sharding, simhash, topk
+from joinsketch.llm import chat, components, golay, licenses, overlap, registry, sharding, simhash, topk
 from joinsketch.llm.common import read
 
 
@@ -110,6 +110,68 @@ def test_dedup_stage(docs):
     assert simhash.drop_near_duplicates(df.limit(0)).count() == 0
 
 
+def edited(rnd):
+    """Texts and copies of them that are cut, extended or scattered with new words, on both sides of similarity 0.8."""
+    fresh = iter(f"v{i}" for i in range(10**6))
+    out = []
+    for n in (12, 40, 150, 700):
+        for share in (0.70, 0.79, 0.80, 0.82, 0.86, 0.95):
+            for kind in ("cut", "more", "spread"):
+                base = [f"the{rnd.integers(3)}" if rnd.random() < 0.1 else next(fresh) for _ in range(n)]
+                m = round(n * share)
+                other = base[:m] if kind == "cut" else [*base, *(next(fresh) for _ in range(round(n / share) - n))]
+                if kind == "spread":
+                    new = set(rnd.choice(n, max(1, round(n * (1 - share) / 9)), replace=False).tolist())
+                    other = [next(fresh) if i in new else w for i, w in enumerate(base)]
+                out += [" ".join(base) + "\nall rights are kept by us all", " ".join(other).upper() + "\nall rights are kept by us all"]
+    return out
+
+
+def brute_groups(texts):
+    def grams(t):
+        w = t.lower().split()
+        return {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))}
+
+    sets, root = [grams(t) for t in texts], list(range(len(texts)))
+    for i, a in enumerate(sets):
+        for j in range(i):
+            if 5 * len(a & sets[j]) >= 4 * len(a | sets[j]):
+                root = [min(root[i], root[j]) if r in (root[i], root[j]) else r for r in root]
+    return root
+
+
+def test_dedup_finds_all_similar_pairs_and_no_others(docs):
+    """Cut and extended copies of similarity 0.8 go; texts below, also with a long passage in common, stay."""
+    texts = edited(np.random.default_rng(5))
+    hot = [f"h{i}" for i in range(90)]
+    texts += [" ".join([*hot[:i], "other", *hot[i + 1 :]]) for i in range(60)]
+    root = brute_groups(texts)
+    kept = sorted(r.doc_id for r in simhash.drop_near_duplicates(docs(list(enumerate(texts)))).select("doc_id").collect())
+    assert 60 < len(set(root)) < len(texts) - 70
+    assert kept == sorted(set(root))
+
+
+@pytest.mark.parametrize("m", [1, 4, 5, 9, 10, 11, 99])
+def test_similar_pairs_are_possible(m):
+    """Sizes and places exclude no pair that can reach the threshold, whatever lies behind the shared shingle."""
+    assert all(overlap._possible(m, n, m - o, 0) for n in range(1, m + 1) for o in range(1, n + 1) if 9 * o >= 4 * (m + n))
+
+
+def test_similar_pairs_meet_often_enough():
+    """The keys by which sets meet, counted on random sets at and just above the threshold, are never fewer than asked for."""
+    rnd = np.random.default_rng(3)
+    for _ in range(3000):
+        m = int(rnd.integers(1, 80))
+        n = int(rnd.integers(-(-4 * m // 5), m + 1))
+        both = min(n, -(-4 * (m + n) // 9))
+        if 9 * both < 4 * (m + n):
+            continue
+        order = rnd.permutation(m + n - both) if rnd.random() < 0.7 else np.r_[np.arange(both) + m + n - 2 * both, np.arange(m + n - 2 * both)]
+        x, y = np.sort(order[:m]), np.sort(np.r_[order[:both], order[m:]])
+        first = lambda s: s[: len(s) - -(-4 * len(s) // 5) + 1]
+        assert len(np.intersect1d(first(x), first(y))) >= overlap._least_met(m, n)
+
+
 # --- top-k ------------------------------------------------------------------------------------------------------
 def test_topk_on_the_table(spark, small):
     e = read(spark, small, "embeddings").toPandas()
