@@ -129,6 +129,10 @@ sql("op_join_cross", "SELECT r_name, n_name FROM region CROSS JOIN nation")
 query("op_join_band", f"SELECT c_custkey AS a, p_partkey AS b FROM customer, part WHERE c_custkey < {MAX_KEY} AND abs(2 * c_custkey - p_partkey) <= 3")(
     lambda s, d: band(table(s, d, "customer").filter(F.col("c_custkey") < MAX_KEY), "c_custkey", table(s, d, "part"), "p_partkey", 2, 3)
 )
+# The same band over all customers.
+query("op_join_band_whole", "SELECT c_custkey AS a, p_partkey AS b FROM customer JOIN part ON p_partkey BETWEEN 2 * c_custkey - 3 AND 2 * c_custkey + 3")(
+    lambda s, d: band(table(s, d, "customer"), "c_custkey", table(s, d, "part"), "p_partkey", 2, 3)
+)
 _EV = "event_id, user_id, ts"
 
 

@@ -66,3 +66,18 @@ def test_oracle(spark, small, name):
 def test_entry(spark):
     assert entry.entry(spark).count() > 0
     assert set(entry.oracle_sql()) <= set(entry.queries())
+
+
+def test_whole_band(spark):
+    """The band join leaves no customer out."""
+    import duckdb
+
+    from joinsketch.plans import queries
+
+    sf = "/root/testdata/sf0.1"
+    con = duckdb.connect()
+    for t in ("customer", "part"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('{sf}/{t}.parquet')")
+    want = con.execute(queries.ORACLES["op_join_band_whole"]).fetchall()
+    got = queries.QUERIES["op_join_band_whole"](spark, sf).select("a", "b").collect()
+    assert sorted(map(tuple, got)) == sorted(want) and max(a for a, _ in want) > 9000
