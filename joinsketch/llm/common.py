@@ -5,11 +5,13 @@ from __future__ import annotations
 import os
 import sys
 import tempfile
+import uuid
 import zipfile
 from pathlib import Path
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 #: ASCII white space: the characters that end a word in every contract of this subpackage.
 WORD_GAP = "[\\x20\\x09-\\x0D]+"
@@ -63,6 +65,25 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
+def written(df: DataFrame) -> DataFrame:
+    """df as a table in the checkpoint folder: like cut(), but compressed, and read column by column. For rows with texts.
+
+    Column names may be any: they are numbered in the file.
+    """
+    path = f"{checkpoint_dir(df.sparkSession).rstrip('/')}/rows-{uuid.uuid4().hex}"
+    df.toDF(*[f"c{i}" for i in range(len(df.columns))]).write.option("compression", "zstd").parquet(path)
+    return df.sparkSession.read.schema(T.StructType([T.StructField(f"c{i}", f.dataType) for i, f in enumerate(df.schema)])).parquet(path).toDF(*df.columns)
+
+
+#: Rows of a few numbers up to which a table is sent to every task instead of moving wide rows to it.
+SMALL = 500_000
+
+
+def light(df: DataFrame) -> DataFrame:
+    """df, a checkpointed table of a few numbers a row, broadcast if a count shows that it is small; joins give the same rows either way."""
+    return F.broadcast(df) if df.limit(SMALL + 1).count() <= SMALL else df
+
+
 def ship(spark: SparkSession) -> None:
     """Lets Python workers import this package where neither PYTHONPATH nor the working folder holds it."""
     root = Path(__file__).resolve().parents[2]

@@ -15,7 +15,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, ship
+from .common import cut, light, ship
 from .components import components
 
 # Fixed values of the contract: words of a shingle, least similarity as a fraction.
@@ -25,8 +25,8 @@ SEED = 42
 SAMPLE, FREQUENT = 8000, 100_000
 #: Pairs held before they leave, and one in how many shingles is used to find large groups first.
 HELD, FIRST = 500_000, 8
-#: Rows of two numbers up to which a checkpointed table is sent to every task instead of moving the texts or keys to it.
-SMALL = 500_000
+#: Parts into which the partners of one text are split for comparison.
+PARTS = 64
 _FACTORS = [np.uint64(xxhash.xxh64_intdigest(b"place %d" % i) | 1) for i in range(WIDTH + 1)]
 
 
@@ -52,11 +52,6 @@ def shingles(text: str | None) -> np.ndarray:
     return np.unique(s ^ (s >> np.uint64(32)))
 
 
-def _light(df: DataFrame) -> DataFrame:
-    """df, broadcast if it is small by count; joins with it give the same rows either way."""
-    return F.broadcast(df) if df.limit(SMALL + 1).count() <= SMALL else df
-
-
 def similar(x: np.ndarray, y: np.ndarray) -> bool:
     both = len(np.intersect1d(x, y, assume_unique=True))
     return both > 0 and OUT_OF * both >= LEAST * (len(x) + len(y) - both)
@@ -192,25 +187,28 @@ def _rest(postings: DataFrame) -> DataFrame:
 
 
 def verified(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
-    """The pairs (a, b) of nodes whose texts are similar by their whole sets."""
+    """The pairs (a, b) of nodes whose texts are similar by their whole sets.
+
+    The text of a is moved once for up to PARTS parts of its partners, however many there are.
+    """
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last = None
+        first, mine = None, None
         for batch in batches:
             a, b = [], []
-            for x, y, text in zip(batch["a"].to_pylist(), batch["b"].to_pylist(), batch["text"].to_pylist(), strict=True):
-                if last is None or last[:2] != (x, y):
-                    last = x, y, text
-                    continue
-                if similar(shingles(last[2]), shingles(text)):
+            for x, part, node, text in zip(*(batch[c].to_pylist() for c in ("a", "part", "node", "text")), strict=True):
+                if (x, part) != first:
+                    first, mine = (x, part), shingles(text)
+                elif similar(mine, shingles(text)):
                     a.append(x)
-                    b.append(y)
-                last = None
+                    b.append(node)
             if a:
                 yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
 
-    ends = _light(pairs.select("a", "b", F.explode(F.array("a", "b")).alias("node")))
-    rows = nodes.join(ends, "node").select("a", "b", "text").repartition("a", "b").sortWithinPartitions("a", "b")
+    parted = pairs.withColumn("part", F.pmod(F.xxhash64("b"), F.lit(PARTS)).cast("int"))
+    ends = parted.select("a", "part", F.col("a").alias("node")).distinct().unionByName(parted.select("a", "part", F.col("b").alias("node")))
+    # a < b: of the rows with the same a and part the text of a comes first
+    rows = nodes.join(light(ends), "node").select("a", "part", "node", "text").repartition("a", "part").sortWithinPartitions("a", "part", "node")
     return cut(rows.mapInArrow(compare, "a bigint, b bigint"))
 
 
@@ -224,6 +222,6 @@ def similar_groups(nodes: DataFrame) -> DataFrame:
     postings = prefixes(nodes, frequent(nodes))
     first = verified(cut(_stars(postings)), nodes)
     roots = cut(components(first))
-    labelled = postings.join(_light(roots), "node", "left").withColumn("label", F.coalesce("root", "node"))
+    labelled = postings.join(light(roots), "node", "left").withColumn("label", F.coalesce("root", "node"))
     second = verified(cut(_rest(labelled)), nodes)
     return components(first.unionByName(second))

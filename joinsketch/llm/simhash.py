@@ -10,7 +10,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import col, cut, fresh, read, ship
+from .common import col, cut, fresh, light, read, ship, written
 from .components import components
 from .golay import keys
 from .overlap import similar_groups, words_of
@@ -18,6 +18,8 @@ from .overlap import similar_groups, words_of
 SEED = 42
 #: Rows compared at a time, and edges held before they are reduced to a forest.
 EDGES = 500_000
+#: Rows of a tile, and one in how many nodes is looked at to find keys with more rows than that. Both decide on the work, not on the result.
+TILE, LOOK = 8192, 64
 
 
 def fingerprint(words: list[bytes], width: int, seed: int = SEED) -> int:
@@ -74,7 +76,9 @@ def _forest(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 def _links(key: np.ndarray, node: np.ndarray, code: np.ndarray, home: np.ndarray, bits: int) -> tuple[np.ndarray, np.ndarray]:
     """Links between rows of the same key of which one is home (code is unsigned): every row meets those behind it, one distance at a time."""
     out_a, out_b, held = [], [], 0
-    at = np.arange(len(key))
+    starts = np.flatnonzero(np.r_[True, key[1:] != key[:-1]]) if len(key) else np.empty(0, np.int64)
+    useful = np.maximum.reduceat(home, starts) if len(key) else home
+    at = np.flatnonzero(np.repeat(useful, np.diff(np.r_[starts, len(key)])))
     step = 1
     while True:
         at = at[at < len(key) - step]
@@ -94,13 +98,29 @@ def _links(key: np.ndarray, node: np.ndarray, code: np.ndarray, home: np.ndarray
     return _forest(np.concatenate(out_a), np.concatenate(out_b))
 
 
+def tiled(rows: DataFrame, some: DataFrame) -> DataFrame:
+    """rows (key, node, ...) with the keys of many rows replaced by cells: any two rows of such a key meet in a cell.
+
+    some are the rows of one node in LOOK. A hot key's rows are dealt to tiles by their node; a cell holds two tiles,
+    so that a key of n rows gives about (n / TILE)**2 / 2 tasks' worth of work instead of one task.
+    """
+    hot = cut(some.groupBy("key").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") * LOOK > 2 * TILE).select("key", F.ceil(F.col("n") * LOOK / TILE).cast("int").alias("tiles")))
+    if hot.isEmpty():
+        return rows
+    mine = F.pmod(F.xxhash64("node"), F.col("tiles")).cast("int")
+    others = F.when(F.col("tiles").isNull(), F.array(F.lit(-1))).otherwise(F.sequence(F.lit(0), F.col("tiles") - 1))
+    placed = rows.join(light(hot), "key", "left").withColumn("mine", mine).withColumn("other", F.explode(others))
+    cell = F.xxhash64("key", F.least("mine", "other"), F.greatest("mine", "other"))
+    return placed.withColumn("key", F.when(F.col("tiles").isNull(), F.col("key")).otherwise(cell)).select(*rows.columns)
+
+
 def link(nodes: DataFrame, node: str, candidates: list[str], verify: str, bits: int) -> DataFrame:
     """Edges (a, b) that connect just what the links connect: rows of nodes that share a fuzzy key of a candidate
     fingerprint and differ in at most `bits` bits of the fingerprint verify.
 
     Complete for fingerprints of which a candidate differs in 3 bits at most. Keys are sorted and compared in a
-    stream; a key's rows are held once as numbers, and its links leave as a forest, so that a key of n rows gives
-    fewer than n edges.
+    stream; the rows of a key are held once as numbers, keys of many rows are split into tiles first, and links leave
+    as a forest, so that n rows held at a time give fewer than n edges.
     """
     ship(nodes.sparkSession)
 
@@ -114,25 +134,30 @@ def link(nodes: DataFrame, node: str, candidates: list[str], verify: str, bits:
                     yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(name[row]), pa.array(code[row]), pa.array(home)], ["key", "node", "code", "home"])
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rest: list[np.ndarray] | None = None
+        held: list[list[np.ndarray]] = []
         for batch in _with_end(batches):
             if batch is None:
-                if rest is None:
+                if not held:
                     return
-                ready, rest = rest, None
+                ready = [np.concatenate(x) for x in zip(*held, strict=True)]
             else:
                 new = [batch["key"].to_numpy(), batch["node"].to_numpy(), batch["code"].to_numpy().view(np.uint64), batch["home"].to_numpy(zero_copy_only=False)]
                 if not len(new[0]):
                     continue
-                ready = new if rest is None else [np.concatenate(x) for x in zip(rest, new, strict=True)]
-                last = np.searchsorted(ready[0], ready[0][-1])
-                ready, rest = [x[:last] for x in ready], [x[last:] for x in ready]
+                held.append(new)
+                last = np.searchsorted(new[0], new[0][-1])
+                if not last and held[0][0][0] == new[0][-1]:
+                    continue  # one key goes on
+                whole = [np.concatenate(x) for x in zip(*held, strict=True)]
+                cut_at = len(whole[0]) - len(new[0]) + last
+                ready, held = [x[:cut_at] for x in whole], [[x[cut_at:] for x in whole]]
             a, b = _links(*ready, bits)
             if len(a):
                 yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
 
     slim = nodes.select(F.col(node).alias("node"), F.col(verify).alias("code"), *[F.col(c).alias(f"k{i}") for i, c in enumerate(candidates)])
-    rows = slim.mapInArrow(emit, "key bigint, node bigint, code bigint, home boolean")
+    spread = lambda d: d.mapInArrow(emit, "key bigint, node bigint, code bigint, home boolean")
+    rows = tiled(spread(slim), spread(slim.filter(F.pmod(F.xxhash64("node"), F.lit(LOOK)) == 0)))
     return rows.repartition("key").sortWithinPartitions("key").mapInArrow(compare, "a bigint, b bigint")
 
 
@@ -175,16 +200,16 @@ def drop_near_duplicates(df: DataFrame, key: str = "doc_id", text: str = "text")
     """
     ship(df.sparkSession)
     row, prints = fresh(df, "_row", "_prints")
-    placed = df.withColumn(prints, fingerprints_column(col(text), {})).withColumn(row, F.struct(col(key).cast("bigint").alias("k"), F.monotonically_increasing_id().alias("r")))
-    placed = cut(placed)
+    placed = written(df.withColumn(prints, fingerprints_column(col(text), {})).withColumn(row, F.struct(col(key).cast("bigint").alias("k"), F.monotonically_increasing_id().alias("r"))))
     slim = placed.select(F.col(f"{row}.k").alias("k"), F.col(f"{row}.r").alias("r"), F.col(f"{prints}.same").alias("same"))
     firsts = cut(slim.groupBy("same").agg(F.min("r").alias("node")))
-    nodes = cut(placed.select(F.col(f"{row}.r").alias("node"), col(text).alias("text")).join(firsts, "node", "left_semi"))
+    nodes = written(placed.select(F.col(f"{row}.r").alias("node"), col(text).alias("text")).join(light(firsts.select("node")), "node", "left_semi"))
     found = slim.join(firsts, "same").join(similar_groups(nodes), "node", "left").withColumn("first", F.coalesce("root", "node"))
     kept = found.groupBy("first").agg(F.min(F.struct(F.col("k").isNull(), "k", "r")).alias("best")).select(F.col("best.r").alias("kept_row"))
-    return placed.join(kept, F.col(f"{row}.r") == F.col("kept_row"), "left_semi").select(*[col(c) for c in df.columns])
+    return placed.join(light(cut(kept)), F.col(f"{row}.r") == F.col("kept_row"), "left_semi").select(*[col(c) for c in df.columns])
 
 
 def op10_simhash_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """doc_id, fingerprint (16 hexadecimal digits) and component_id of every document; null and empty texts have fingerprint zero."""
     found = near_duplicates(read(spark, sf_dir, "documents"))
     return found.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
