@@ -2,8 +2,9 @@
 
 Each rule looks at counts of one text and says keep, reject or nothing. The counts of distinct vote patterns (at
 most 3 to the power of the number of rules, whatever the corpus size) are all that the estimation needs. It
-estimates, without labels, how often each rule casts each vote on good and on bad documents, and a document is
-kept when its posterior probability of being good is at least one half. An abstention says nothing about a document.
+estimates, without labels, how often each rule that votes rejects bad and good documents, and a document is kept when
+its posterior probability of being good is at least one half. An abstention says nothing about a document: rates are
+conditional on voting in both steps, so that each round raises one likelihood (times fixed, small priors).
 Evidence is one vote pattern per distinct text that passes the base: copies are no new evidence, and what the base
 turns away needs no verdict. No rule may reject good documents more often than bad ones, so that the classes keep their names.
 """
@@ -13,7 +14,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import WORD_GAP, col, cut, fresh, let, read
+from .common import WORD_GAP, col, cut, fresh, let, read, written
 
 # Fixed values of the contract: window length, fewest words, largest share of repeated words in percent.
 WINDOW, FEWEST_WORDS, MOST_REPEATED = 5, 10, 20
@@ -21,11 +22,9 @@ WINDOW, FEWEST_WORDS, MOST_REPEATED = 5, 10, 20
 FUNCTION_WORDS = "the of and to in that is for with der die und das den von mit ist le la les et des une que pour de el los las y en por con se".split()
 REJECT, ABSTAIN, KEEP = 0, 1, 2
 RULES = ("symbols", "capitals", "function_words", "repetition", "repeated_lines", "word_length", "exclamations", "length")
-ROUNDS = 25
-#: Weight of the prior belief in a rule, as a share of all documents, and that belief: how often it rejects, abstains, keeps.
-PRIOR_WEIGHT, PRIOR_BAD, PRIOR_GOOD = 0.01, (0.2, 0.6, 0.2), (0.001, 0.799, 0.2)
-#: The same for the share of bad documents.
-SHARE_WEIGHT, PRIOR_SHARE = 1.0, 0.08
+ROUNDS = 50
+#: Priors as pseudo-votes of one rule (reject, keep) on bad and on good documents, and pseudo-documents (bad, good): fixed counts that any corpus outweighs.
+BAD_VOTES, GOOD_VOTES, DOCUMENTS = (2.0, 2.0), (1.0, 9.0), (1.0, 9.0)
 
 
 def _count(text: Column, kinds: str) -> Column:
@@ -82,73 +81,87 @@ def base_failed(c: Column) -> Column:
 
 
 def votes(c: Column) -> Column:
-    """Array of votes in the order of RULES."""
+    """Array of votes in the order of RULES.
 
-    def rule(reject: Column, keep: Column | None = None) -> Column:
-        vote = F.when(reject, REJECT)
-        return (vote if keep is None else vote.when(keep, KEEP)).otherwise(ABSTAIN)
+    A rule rejects beyond a threshold that is usual for web text (a symbol on ten words, three tenths of lines
+    repeated, words of 3 to 10 characters, two function words, 50 words), keeps what is well clear of it, and abstains between.
+    """
+    n, chars, lines = c["n_words"], c["word_chars"], c["lines"]
+
+    def rule(reject: Column, keep: Column) -> Column:
+        return F.when(reject, REJECT).when(keep, KEEP).otherwise(ABSTAIN)
 
-    n, chars = c["n_words"], c["word_chars"]
     return F.array(
-        rule(10 * c["n_symbols"] > n),
-        rule(2 * c["n_upper"] > chars),
-        rule((n >= 30) & (c["n_function"] == 0), c["n_function"] >= 3),
-        rule(100 * c["n_repeat_words"] > 10 * n),
-        rule(10 * c["lines"]["dup"] > 3 * c["lines"]["n"]),
-        rule((chars < 2 * n) | (chars > 14 * n)),
-        rule(5 * c["n_exclaim"] > n),
-        rule(n < FEWEST_WORDS, n >= 40),
+        rule(10 * c["n_symbols"] > n, 50 * c["n_symbols"] <= n),
+        rule(10 * c["n_upper"] > 3 * chars, 10 * c["n_upper"] <= chars),
+        rule((n >= 30) & (c["n_function"] < 2), c["n_function"] >= 6),
+        rule(10 * c["n_repeat_words"] > n, 50 * c["n_repeat_words"] <= n),
+        rule(10 * lines["dup"] > 3 * lines["n"], 20 * lines["dup"] <= lines["n"]),
+        rule((chars < 3 * n) | (chars > 10 * n), (chars >= 4 * n) & (chars <= 8 * n)),
+        rule(10 * c["n_exclaim"] > n, 50 * c["n_exclaim"] <= n),
+        rule(n < 50, n >= 100),
     )
 
 
-def _log_odds(model: Column, pattern: Column) -> Column:
-    """Log odds of bad against good."""
-    each = F.zip_with(model["rules"], pattern, lambda r, v: F.when(v == ABSTAIN, 0.0).otherwise(F.log(F.get(r["bad"], v)) - F.log(F.get(r["good"], v))))
-    return F.log(model["bad"]) - F.log(1 - model["bad"]) + F.aggregate(each, F.lit(0.0), lambda a, x: a + x)
+def _sum(values: Column) -> Column:
+    return F.aggregate(values, F.lit(0.0), lambda a, x: a + x)
+
+
+def _log_joint(model: Column, pattern: Column, name: str) -> Column:
+    """Log probability of the class (bad or good) and of the votes cast."""
+    each = F.zip_with(model["rules"], pattern, lambda r, v: F.when(v == REJECT, F.log(r[name])).when(v == KEEP, F.log(1 - r[name])).otherwise(0.0))
+    return F.log(model["share"] if name == "bad" else 1 - model["share"]) + _sum(each)
 
 
 def fit(df: DataFrame, votes_column: str, rules: int = len(RULES), rounds: int = ROUNDS) -> dict:
     """Expectation-maximisation over the counts of vote patterns, in one expression on one row.
 
-    It starts from a belief that a document which some rule rejects is likely bad. Returns the share of bad
-    documents and per rule the rates of (reject, abstain, keep) on bad and on good ones: a value of fixed size.
-    An empty table gives the prior belief. Where the rate of rejects on good documents would exceed that on bad
-    ones, both are their common rate, the likeliest one under the order: such a vote says nothing.
+    It starts from the share of rejects among the votes of a pattern. Returns a value of fixed size: `share` of bad
+    documents, per rule the rates at which its votes on bad and on good ones are rejects, and `path`, the log
+    likelihood plus log prior before each round, which never falls. An empty table gives the priors' means. Where the
+    rate on good documents would exceed that on bad ones, both are their common rate, the best one under the order.
     """
     counted = df.groupBy(col(votes_column).alias("v")).agg(F.count(F.lit(1)).cast("double").alias("n"))
     row = counted.agg(F.sort_array(F.collect_list(F.struct("v", "n"))).alias("patterns"))
     places = F.sequence(F.lit(0), F.lit(rules - 1))
 
     def maximise(beliefs):
-        total = lambda f: F.aggregate(beliefs, F.lit(0.0), lambda a, b: a + f(b))
-        cast = lambda j, v, w: total(lambda b: F.when(F.get(b["v"], j) == v, w(b)).otherwise(0.0))
+        """share and rules from patterns with their probability q of being bad."""
 
-        def rates(j, w, prior):
-            """Rates of the three votes of rule j on the class with weights w."""
-            weight = PRIOR_WEIGHT * total(lambda b: b["n"]) + 1.0
-            return F.array(*[(cast(j, v, w) + weight * x) / (total(w) + weight) for v, x in enumerate(prior)])
+        def cast(j, weight, vote):
+            return _sum(F.transform(beliefs, lambda b: F.when(F.get(b["v"], j) == vote, weight(b)).otherwise(0.0)))
 
-        bad, good = (lambda b: b["n"] * b["q"]), (lambda b: b["n"] * (1 - b["q"]))
+        def rates(j):
+            bad, good = (lambda b: b["n"] * b["q"]), (lambda b: b["n"] * (1 - b["q"]))
+            x, y = cast(j, bad, REJECT) + BAD_VOTES[0], cast(j, good, REJECT) + GOOD_VOTES[0]
+            return F.struct(x.alias("x"), (x + cast(j, bad, KEEP) + BAD_VOTES[1]).alias("of_x"), y.alias("y"), (y + cast(j, good, KEEP) + GOOD_VOTES[1]).alias("of_y"))
 
         def ordered(r):
-            """r, with one reject rate for both classes (weighted by their sizes) where that of the good ones is larger."""
-            x, y = total(bad), total(good)
-            common = (F.get(r["bad"], REJECT) * x + F.get(r["good"], REJECT) * y) / F.greatest(x + y, F.lit(1e-9))
-            rest = lambda c: (1 - common) / (1 - F.get(r[c], REJECT))
-            same = lambda c: F.array(common, F.get(r[c], ABSTAIN) * rest(c), F.get(r[c], KEEP) * rest(c)).alias(c)
-            return F.when(F.get(r["bad"], REJECT) < F.get(r["good"], REJECT), F.struct(same("bad"), same("good"))).otherwise(r)
+            wrong, common = r["x"] / r["of_x"] < r["y"] / r["of_y"], (r["x"] + r["y"]) / (r["of_x"] + r["of_y"])
+            return F.struct(F.when(wrong, common).otherwise(r["x"] / r["of_x"]).alias("bad"), F.when(wrong, common).otherwise(r["y"] / r["of_y"]).alias("good"))
+
+        found = F.transform(places, lambda j: let(rates(j), ordered))
+        share = (_sum(F.transform(beliefs, lambda b: b["n"] * b["q"])) + DOCUMENTS[0]) / (_sum(F.transform(beliefs, lambda b: b["n"])) + sum(DOCUMENTS))
+        return F.struct(share.alias("share"), found.alias("rules"))
+
+    def first(p):
+        rejects, keeps = F.size(F.filter(p["v"], lambda v: v == REJECT)), F.size(F.filter(p["v"], lambda v: v == KEEP))
+        return F.struct(p["v"].alias("v"), p["n"].alias("n"), ((rejects + 0.5) / (rejects + keeps + 1)).alias("q"))
 
-        rules = F.transform(places, lambda j: let(F.struct(rates(j, bad, PRIOR_BAD).alias("bad"), rates(j, good, PRIOR_GOOD).alias("good")), ordered))
-        return F.struct(((total(bad) + SHARE_WEIGHT * PRIOR_SHARE * total(lambda b: b["n"]) + PRIOR_SHARE) / ((1 + SHARE_WEIGHT) * total(lambda b: b["n"]) + 1.0)).alias("bad"), rules.alias("rules"))
+    def step(state):
+        joint = F.transform(F.col("patterns"), lambda p: F.struct(p["v"].alias("v"), p["n"].alias("n"), _log_joint(state, p["v"], "bad").alias("x"), _log_joint(state, p["v"], "good").alias("y")))
 
-    def believe(patterns, q):
-        return F.transform(patterns, lambda p: F.struct(p["v"].alias("v"), p["n"].alias("n"), q(p).alias("q")))
+        def next_state(js):
+            prior = lambda p, c: c[0] * F.log(p) + c[1] * F.log(1 - p)
+            seen = _sum(F.transform(js, lambda j: j["n"] * (F.greatest(j["x"], j["y"]) + F.log1p(F.exp(-F.abs(j["x"] - j["y"]))))))
+            belief = prior(state["share"], DOCUMENTS) + _sum(F.transform(state["rules"], lambda r: prior(r["bad"], BAD_VOTES) + prior(r["good"], GOOD_VOTES)))
+            beliefs = F.transform(js, lambda j: F.struct(j["v"].alias("v"), j["n"].alias("n"), (1 / (1 + F.exp(j["y"] - j["x"]))).alias("q")))
+            return let(let(beliefs, maximise), lambda m: F.struct(m["share"].alias("share"), m["rules"].alias("rules"), F.array_append(state["path"], seen + belief).alias("path")))
 
-    first = lambda p: F.when(F.array_contains(p["v"], REJECT), 0.9).otherwise(0.02)
-    start = let(believe(F.col("patterns"), first), maximise)
-    step = lambda m, _: let(believe(F.col("patterns"), lambda p: 1 / (1 + F.exp(-_log_odds(m, p["v"])))), maximise)
-    found = row.select(F.aggregate(F.sequence(F.lit(1), F.lit(rounds)), start, step).alias("m")).first()["m"]
-    return found.asDict(recursive=True)
+        return let(joint, next_state)
+
+    start = let(let(F.transform("patterns", first), maximise), lambda m: F.struct(m["share"].alias("share"), m["rules"].alias("rules"), F.array().cast("array<double>").alias("path")))
+    return row.select(F.aggregate(F.sequence(F.lit(1), F.lit(rounds)), start, lambda m, _: step(m)).alias("m")).first()["m"].asDict(recursive=True)
 
 
 def evidence(voted: DataFrame, counts: str, votes_column: str, text_hash: Column) -> DataFrame:
@@ -159,51 +172,54 @@ def evidence(voted: DataFrame, counts: str, votes_column: str, text_hash: Column
 
 def posterior(pattern: Column, model: dict) -> Column:
     """Probability that a document with these votes is good."""
-    odds = F.log(F.lit(model["bad"])) - F.log(1 - F.lit(model["bad"]))
+    odds = F.log(F.lit(model["share"])) - F.log(1 - F.lit(model["share"]))
     for j, r in enumerate(model["rules"]):
-        weights = F.array(*[F.log(F.lit(b)) - F.log(F.lit(g)) if v != ABSTAIN else F.lit(0.0) for v, (b, g) in enumerate(zip(r["bad"], r["good"], strict=True))])
-        odds = odds + F.get(weights, F.get(pattern, F.lit(j)))
+        bad, good = F.lit(r["bad"]), F.lit(r["good"])
+        weights = {REJECT: F.log(bad) - F.log(good), ABSTAIN: F.lit(0.0), KEEP: F.log(1 - bad) - F.log(1 - good)}
+        odds = odds + F.get(F.array(*[weights[v] for v in sorted(weights)]), F.get(pattern, F.lit(j)))
     return 1 / (1 + F.exp(odds))
 
 
 def accuracies(model: dict) -> dict[str, float]:
     """Per rule the estimated probability that a vote it casts is right."""
-    out = {}
-    for name, r in zip(RULES, model["rules"], strict=True):
-        right = model["bad"] * r["bad"][REJECT] + (1 - model["bad"]) * r["good"][KEEP]
-        out[name] = right / (right + model["bad"] * r["bad"][KEEP] + (1 - model["bad"]) * r["good"][REJECT])
-    return out
+    bad = model["share"]
+    return {name: bad * r["bad"] + (1 - bad) * (1 - r["good"]) for name, r in zip(RULES, model["rules"], strict=True)}
 
 
 def judge(df: DataFrame, text: str = "text") -> DataFrame:
-    """df with columns counts, votes, base_failed, p_good and kept (names must be free).
+    """df with columns counts, votes, base_failed, p_good and kept; where df has such a column, the new one ends in an underscore.
 
     Texts are read twice, once to count vote patterns and once to judge. Null and empty texts have no words and
     fail the base; repeated rows are judged alike; an empty table stays empty.
     """
     counted, c = with_counts(df, text)
-    v = fresh(df, "_votes")[0]
+    v = fresh(counted, "_votes")[0]
     voted = counted.withColumn(v, votes(F.col(c)))
     return _judged(voted, c, v, fit(evidence(voted, c, v, F.xxhash64(col(text))), v))
 
 
 def _judged(voted: DataFrame, c: str, v: str, model: dict) -> DataFrame:
-    failed, p = fresh(voted, "base_failed", "p_good")
+    counts, cast, failed, p, kept = fresh(voted, "counts", "votes", "base_failed", "p_good", "kept")
     out = voted.withColumn(failed, base_failed(F.col(c))).withColumn(p, posterior(F.col(v), model))
-    return out.withColumnsRenamed({c: "counts", v: "votes", failed: "base_failed", p: "p_good"}).withColumn("kept", ~F.col("base_failed") & (F.col("p_good") >= 0.5))
+    return out.withColumnsRenamed({c: counts, v: cast}).withColumn(kept, ~F.col(failed) & (F.col(p) >= 0.5))
 
 
 def filter_quality(df: DataFrame, text: str = "text") -> DataFrame:
-    """The rows of df that judge() keeps, with df's columns, also where those clash with the names judge() adds."""
+    """The rows of df that judge() keeps, with df's columns, also where those clash with the names judge() adds.
+
+    Texts are counted once: rows that pass the base are written to the checkpoint folder with their votes, and the
+    verdict is taken from there. Null, empty and blank texts fail the base; of repeated rows all or none stay; an
+    empty table stays empty.
+    """
     counted, c = with_counts(df, text)
-    v = fresh(counted, "_votes")[0]
-    voted = counted.withColumn(v, votes(F.col(c)))
-    model = fit(evidence(voted, c, v, F.xxhash64(col(text))), v)
-    keep = ~base_failed(F.col(c)) & (posterior(F.col(v), model) >= 0.5)
-    return voted.filter(keep).select(*[col(x) for x in df.columns])
+    v, h = fresh(counted, "_votes", "_text")
+    passed = written(counted.filter(~base_failed(F.col(c))).select(*[col(x) for x in df.columns], votes(F.col(c)).alias(v), F.xxhash64(col(text)).alias(h)))
+    model = fit(passed.select(h, v).distinct().select(v), v)
+    return passed.filter(posterior(F.col(v), model) >= 0.5).select(*[col(x) for x in df.columns])
 
 
 def op1_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One row per document: the counts of the contract, base_failed, kept and p_good. A null text has no words."""
     docs = read(spark, sf_dir, "documents").select("doc_id", "text")
     counted, c = with_counts(docs)
     slim = cut(counted.select("doc_id", F.xxhash64("text").alias("_text"), c).withColumn("_votes", votes(F.col(c))))
