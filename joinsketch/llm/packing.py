@@ -37,7 +37,6 @@ class PieceEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
         self.parts: dict[str, bytes] = {}
         self.units: dict[str, bytes] = {}
 
@@ -134,14 +133,14 @@ def pack(pieces: DataFrame, length: str = "length", capacity: int = SEQUENCE, gr
 
     Lengths must be between 1 and capacity. Rows of that length get a sequence of their own; the others are dealt
     to groups of about group_rows by their place in the input, whatever their values, so that ties, repeated rows
-    and nulls in other columns change nothing. An empty input gives an empty result.
+    and nulls in other columns change nothing. An empty input gives an empty result. Where pieces has a column
+    named sequence_id or offset, the new one ends in an underscore.
     """
-    if {"sequence_id", "offset"} & {c.lower() for c in pieces.columns}:
-        raise ValueError("pieces has a column named sequence_id or offset")
-    uid, group = fresh(pieces, "_uid", "_group")
+    sequence, offset, uid, group = fresh(pieces, "sequence_id", "offset", "_uid", "_group")
     placed = cut(pieces.withColumn(uid, F.monotonically_increasing_id()))
     ship(pieces.sparkSession)
-    full = placed.filter(col(length) >= capacity).withColumn("sequence_id", -F.col(uid) - 1).withColumn("offset", F.lit(0).cast("bigint"))
+    zero = F.lit(0).cast("bigint")
+    full = placed.filter(col(length) >= capacity).withColumn(sequence, -F.col(uid) - 1).withColumn(offset, zero)
     rest = placed.filter(col(length) < capacity)
     groups = max(1, -(-rest.count() // group_rows))
     rest = rest.withColumn(group, F.pmod(F.xxhash64(uid), F.lit(groups)).cast("int"))
@@ -152,11 +151,11 @@ def pack(pieces: DataFrame, length: str = "length", capacity: int = SEQUENCE, gr
         bins, offsets = sum_of_squares(lengths[order], capacity)
         table = table.take(pa.array(order))
         number = (np.int64(table[group][0].as_py()) << 32) + bins
-        return table.append_column("sequence_id", pa.array(number)).append_column("offset", pa.array(offsets))
+        return table.append_column(sequence, pa.array(number)).append_column(offset, pa.array(offsets))
 
-    schema = rest.withColumn("sequence_id", F.lit(0).cast("bigint")).withColumn("offset", F.lit(0).cast("bigint")).schema
+    schema = rest.withColumn(sequence, zero).withColumn(offset, zero).schema
     packed = rest.groupBy(group).applyInArrow(place, schema)
-    columns = [*[col(c) for c in pieces.columns], "sequence_id", "offset"]
+    columns = [*[col(c) for c in pieces.columns], sequence, offset]
     return packed.select(*columns).unionByName(full.select(*columns))
 
 
@@ -172,4 +171,5 @@ def pack_documents(df: DataFrame, key: str = "doc_id", text: str = "text", with_
 
 
 def op2_pack_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Pieces of all documents with their places in sequences of 1024 tokens; a null text is an empty one."""
     return pack_documents(read(spark, sf_dir, "documents"))
