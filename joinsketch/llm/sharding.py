@@ -3,7 +3,8 @@
 How many rows each input partition sends to each shard is drawn first, exactly as a uniform permutation of all
 rows would deal them (a multivariate hypergeometric law with the partition sizes and the shard sizes as margins).
 Then every partition permutes its rows locally, the rows are exchanged by the drawn counts, and each shard permutes
-what it got. All of it is DataFrame expressions; the matrix has one row per input partition.
+what it got. All of it is DataFrame expressions; the matrix has one row per input partition, and is drawn down a
+tree: each node deals what it may send to its children, independently of other nodes.
 """
 
 from __future__ import annotations
@@ -14,7 +15,9 @@ from pyspark.sql.window import Window
 
 from .common import col, cut, fresh, read
 
-# Constants of the ratio-of-uniforms hat: 2*sqrt(2/e) and 3 - 2*sqrt(3/e).
+#: Children of a node of the tree of partitions.
+FAN = 64
+# The ratio-of-uniforms scheme for this law is a published one; these are the constants of its hat: 2*sqrt(2/e) and 3 - 2*sqrt(3/e).
 HAT_SLOPE, HAT_SHIFT = "1.7155277699214135D", "0.8989161620588988D"
 #: A rejected proposal has a probability of less than 0.4, so that no proposal of 96 is accepted once in 10**38 draws.
 TRIES = 96
@@ -75,30 +78,44 @@ def hypergeometric(good: str, bad: str, sample: str, key: str) -> str:
     )
 
 
-def communication_matrix(counts: DataFrame, part: str, n: str, sizes: list[int], seed: int) -> DataFrame:
-    """(part, cuts): per input partition the running totals of what it sends to shards 0, 1, ...
-
-    counts has one row per input partition; it becomes one row here, whose size is the number of partitions.
-    """
-    capacity = "array(" + ", ".join(f"{s}L" for s in sizes) + ")"
-    draw = hypergeometric("get(a.caps, j)", "(a.pool - get(a.caps, j))", "b.left", f"xxhash64({seed}L, e.part, j)")
-    deal = (
-        f"aggregate(sequence(0, {len(sizes) - 1}), named_struct('left', e.n, 'pool', a.pool, 'sent', CAST(array() AS ARRAY<BIGINT>)),"
-        f" (b0, j) -> get(transform(array(b0), b -> get(transform(array({draw.replace('a.pool', 'b.pool')}),"
-        " x -> named_struct('left', b.left - x, 'pool', b.pool - get(a.caps, j), 'sent', array_append(b.sent, x))), 0)), 0), b -> b.sent)"
+def _deal(nodes: DataFrame, shards: int, seed: int, level: int) -> DataFrame:
+    """(child, caps): per child of each node what it sends to every shard. nodes has caps, what the node itself sends,
+    and parts, the sizes of its children."""
+    draw = hypergeometric("get(b.caps, j)", "(b.pool - get(b.caps, j))", "b.left", f"xxhash64({seed}L, {level}, e.child, j)")
+    one = (
+        f"aggregate(sequence(0, {shards - 1}), named_struct('left', e.n, 'pool', a.pool, 'caps', a.caps, 'sent', CAST(array() AS ARRAY<BIGINT>)),"
+        f" (b0, j) -> get(transform(array(b0), b -> get(transform(array({draw}),"
+        " x -> named_struct('left', b.left - x, 'pool', b.pool - get(b.caps, j), 'caps', b.caps, 'sent', array_append(b.sent, x))), 0)), 0), b -> b.sent)"
     )
     step = (
-        f"(a, e) -> get(transform(array({deal}), sent -> named_struct('caps', zip_with(a.caps, sent, (c, x) -> c - x), 'pool', a.pool - e.n,"
-        " 'out', array_append(a.out, named_struct('part', e.part, 'sent', sent)))), 0)"
+        f"(a, e) -> get(transform(array({one}), sent -> named_struct('caps', zip_with(a.caps, sent, (c, x) -> c - x), 'pool', a.pool - e.n,"
+        " 'out', array_append(a.out, named_struct('child', e.child, 'sent', sent)))), 0)"
     )
-    plan = (
-        f"aggregate(parts, named_struct('caps', {capacity}, 'pool', {sum(sizes)}L, 'out', CAST(array() AS ARRAY<STRUCT<part: INT, sent: ARRAY<BIGINT>>>)),"
-        f" {step}, a -> a.out)"
-    )
-    rows = counts.agg(F.sort_array(F.collect_list(F.struct(col(part).cast("int").alias("part"), col(n).cast("bigint").alias("n")))).alias("parts"))
-    sent = rows.select(F.explode(F.expr(plan)).alias("row")).select(F.col("row.part").alias(part), F.col("row.sent").alias("sent"))
-    cuts = F.expr("transform(sent, (x, i) -> aggregate(slice(sent, 1, i + 1), 0L, (s, v) -> s + v))")
-    return sent.select(part, "sent", cuts.alias("cuts"))
+    start = "named_struct('caps', caps, 'pool', aggregate(caps, 0L, (s, c) -> s + c), 'out', CAST(array() AS ARRAY<STRUCT<child: BIGINT, sent: ARRAY<BIGINT>>>))"
+    return nodes.select(F.explode(F.expr(f"aggregate(parts, {start}, {step}, a -> a.out)")).alias("row")).select(F.col("row.child").alias("child"), F.col("row.sent").alias("caps"))
+
+
+def communication_matrix(counts: DataFrame, part: str, n: str, sizes: list[int], seed: int) -> DataFrame:
+    """(part, sent, cuts): what each input partition sends to shards 0, 1, ..., and the running totals of that.
+
+    counts has one row per input partition (numbers from 0). The matrix is drawn from the root of a tree down, FAN
+    children a node; all nodes of a level are dealt in parallel, and no row holds more than FAN partitions.
+    """
+    level = cut(counts.select(col(part).cast("bigint").alias("child"), col(n).cast("bigint").alias("n")))
+    levels = [level]
+    top = level.agg(F.max("child")).first()[0] or 0
+    while top >= FAN:
+        top //= FAN
+        levels.append(levels[-1].groupBy(F.expr(f"child div {FAN}").alias("child")).agg(F.sum("n").alias("n")))
+    gathered = lambda d: d.groupBy(F.expr(f"child div {FAN}").alias("node")).agg(F.sort_array(F.collect_list(F.struct("child", "n"))).alias("parts"))
+    caps = F.array(*[F.lit(s).cast("bigint") for s in sizes])
+    dealt = None
+    for at in range(len(levels) - 1, -1, -1):
+        below = gathered(levels[at])
+        nodes = below.select(caps.alias("caps"), "parts") if dealt is None else below.join(dealt.withColumnRenamed("child", "node"), "node")
+        dealt = _deal(nodes, len(sizes), seed, at)
+    sums = F.expr("transform(sent, (x, i) -> aggregate(slice(sent, 1, i + 1), 0L, (s, v) -> s + v))")
+    return dealt.select(F.col("child").cast("int").alias(part), F.col("caps").alias("sent")).select(part, "sent", sums.alias("cuts"))
 
 
 def shuffle_to_shards(df: DataFrame, shards: int = 8, seed: int = 20, bucket_rows: int = 50_000, shard: str = "shard", slot: str = "slot") -> DataFrame:
@@ -106,12 +123,11 @@ def shuffle_to_shards(df: DataFrame, shards: int = 8, seed: int = 20, bucket_row
 
     Shard sizes differ by one at most; which rows go where, and their order, is a uniform permutation that seed
     fixes for a given split of the input. Nulls, texts of any length and repeated rows are just rows: each keeps
-    its own slot. Empty input gives an empty result. Columns of df stay as they are; if df has columns named like
-    shard or slot, pass other names.
+    its own slot. Empty input gives an empty result. Columns of df stay as they are; where df has a column named
+    like shard or slot, the new one ends in an underscore.
     """
-    if shard.lower() in {c.lower() for c in df.columns} or slot.lower() in {c.lower() for c in df.columns}:
-        raise ValueError(f"df has a column named {shard} or {slot}; pass other names")
-    part, pos, mine, n, cuts, key, bucket, base, size = fresh(df, "_part", "_pos", "_mine", "_n", "_cuts", "_key", "_bucket", "_base", "_size")
+    shard, slot = fresh(df, shard, slot)
+    part, pos, mine, n, cuts, key, bucket, base, size = fresh(df, "_part", "_pos", "_mine", "_n", "_cuts", "_key", "_bucket", "_base", "_size", shard, slot)[:9]
     # Positions must be the same in the count and in the exchange: they are written down once.
     rows = cut(df.withColumn(part, F.spark_partition_id()).withColumn(pos, F.monotonically_increasing_id()))
     counts = rows.groupBy(part).agg(F.count(F.lit(1)).alias(n))
@@ -138,6 +154,7 @@ def shuffle_to_shards(df: DataFrame, shards: int = 8, seed: int = 20, bucket_row
 
 
 def op9_shuffle_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents in shards 0 to 7 under the law `rows`: counts at most one apart. A null text has size 1 and the checksum of an empty one."""
     text = F.coalesce(F.col("text"), F.lit(""))
     slim = read(spark, sf_dir, "documents").select(
         "doc_id",
