@@ -1,5 +1,7 @@
 """Sharding, near-duplicates, top-k, licences, chat and the pipeline."""
 
+import zlib
+
 import duckdb
 import numpy as np
 import pytest
@@ -29,6 +31,39 @@ def test_draws_follow_the_law(spark, good, bad, sample):
     assert abs(x.mean() - want.mean()) < 0.08 * max(want.std(), 0.01) and abs(x.std() - want.std()) < 0.06 * max(want.std(), 0.01)
 
 
+@pytest.mark.parametrize("parts", [5, 64, 65, 16_000])
+def test_matrix_down_the_tree(spark, parts):
+    """Each partition sends all its rows, each shard gets its size, also with partitions that are missing."""
+    counts = spark.range(parts).filter("id % 7 <> 3").select(F.col("id").cast("int").alias("part"), (F.col("id") % 50).alias("n"))
+    total = counts.agg(F.sum("n")).first()[0]
+    sizes = [total // 8 + (j < total % 8) for j in range(8)]
+    rows = sharding.communication_matrix(counts, "part", "n", sizes, 3).collect()
+    assert {r.part: sum(r.sent) for r in rows} == {r.part: r.n for r in counts.collect()}
+    assert [sum(r.sent[j] for r in rows) for j in range(8)] == sizes
+    assert all(min(r.sent) >= 0 and r.cuts[-1] == sum(r.sent) for r in rows)
+
+
+def test_matrix_follows_the_law(spark):
+    """What one partition of a tree of two levels sends to a shard has the mean and deviation of the law."""
+    counts = spark.range(70).select(F.col("id").cast("int").alias("part"), F.lit(20).alias("n"))
+    sent = np.array([[r.sent for r in sharding.communication_matrix(counts, "part", "n", [700, 400, 300], seed).collect()] for seed in range(12)]).reshape(-1, 3)
+    want = np.random.default_rng(0).multivariate_hypergeometric([700, 400, 300], 20, 100_000)
+    assert np.abs(sent.mean(0) - want.mean(0)).max() < 0.25 and np.abs(sent.std(0) / want.std(0) - 1).max() < 0.1
+
+
+def test_clashing_names_of_shards(spark):
+    rows = sharding.shuffle_to_shards(spark.createDataFrame([(1, "a"), (2, None)], "shard bigint, slot string"), 2).collect()
+    assert sorted((r.shard, r.slot) for r in rows) == [(1, "a"), (2, None)] and {(r.shard_, r.slot_) for r in rows} == {(0, 0), (1, 0)}
+
+
+def test_columns_of_the_shards(spark, small):
+    texts = {r.doc_id: (r.text or "").encode() for r in read(spark, small, "documents").collect()}
+    rows = sharding.op9_shuffle_shards(spark, small).collect()
+    assert len(rows) == len(texts) and all((r.size, r.text_crc32, r.law, r.grown_shard) == (len(texts[r.doc_id]) + 1, zlib.crc32(texts[r.doc_id]), "rows", None) for r in rows)
+    for j in range(8):
+        assert sorted(r.slot for r in rows if r.shard == j) == list(range(len(rows) // 8 + (j < len(rows) % 8)))
+
+
 def test_shuffle_is_even(spark):
     rows = sharding.shuffle_to_shards(spark.range(4000).repartition(4), 8).toPandas()
     assert abs(np.corrcoef(rows.id, rows.shard * 500 + rows.slot)[0, 1]) < 0.06
@@ -93,6 +128,33 @@ def test_simhash_groups(docs, odd):
     assert simhash.near_duplicates(docs(odd).limit(0)).count() == 0
 
 
+def test_hot_key_is_split(spark):
+    """40,000 fingerprints with the same 46 bits share a key; they are compared in tiles and form one group."""
+    low = np.random.default_rng(4).permutation(1 << 18)[:40_000]
+    far = np.arange(20) * 0x1F1F1F1F1F1F1 + (1 << 60)
+    fps = np.concatenate([(low.astype(np.int64) << 46) | 12345, far])
+    nodes = spark.createDataFrame([(int(x),) for x in fps], "fp bigint")
+    rows = spark.createDataFrame([(int(x) % 5, int(x)) for x in range(7)], "key bigint, node bigint")
+    assert simhash.tiled(rows, rows).count() == 7
+    roots = components.components(simhash.link(nodes, "fp", ["fp"], "fp", 3)).groupBy("root").count().collect()
+    assert max(r["count"] for r in roots) == 40_000
+
+
+def test_tiles_lose_no_pair(spark, monkeypatch):
+    monkeypatch.setattr(simhash, "TILE", 8)
+    rnd = np.random.default_rng(6)
+    fps = sorted({(int(rnd.integers(1 << 9)) << 50) | (int(rnd.integers(2)) << 12) for _ in range(500)})
+    edges = simhash.link(spark.createDataFrame([(x,) for x in fps], "fp bigint"), "fp", ["fp"], "fp", 3)
+    got = {r.node: r.root for r in components.components(edges).collect()}
+    root = {x: x for x in fps}
+    for _ in fps:
+        new = {x: min(root[y] for y in fps if (x ^ y).bit_count() <= 3) for x in fps}
+        if new == root:
+            break
+        root = new
+    assert {x: got.get(x, x) for x in fps} == root
+
+
 def test_large_buckets_leave_as_forests():
     n = 3000
     key, node = np.zeros(n, np.int64), np.arange(n)

@@ -49,6 +49,7 @@ def test_filter_keeps_columns_and_clean_rows(spark, docs, odd):
     kept = quality.filter_quality(df)
     assert kept.columns == df.columns
     assert {r.doc_id for r in kept.collect()} <= {4, 6}
+    assert quality.judge(df).columns[-5:] == ["counts", "votes", "base_failed", "p_good", "kept_"]
     assert quality.filter_quality(df.limit(0)).count() == 0
 
 
@@ -70,10 +71,62 @@ def test_copies_are_no_evidence(spark, hot):
 
 def test_rejects_never_speak_for_good(spark):
     """Also where most texts get one reject and few none, a reject vote is at most silent."""
-    rows = [([0, 1, 1],)] * 900 + [([1, 1, 2],)] * 60 + [([0, 0, 1],)] * 40
+    rows = [([0, 1, 2],)] * 900 + [([1, 2, 2],)] * 60 + [([0, 0, 1],)] * 40
     model = quality.fit(spark.createDataFrame(rows, "v array<int>"), "v", 3)
     for r in model["rules"]:
-        assert r["bad"][0] >= r["good"][0] - 1e-12 and abs(sum(r["bad"]) - 1) < 1e-9 and abs(sum(r["good"]) - 1) < 1e-9
+        assert r["bad"] >= r["good"] - 1e-12 and 0 < r["good"] < 1 and 0 < r["bad"] < 1
+
+
+def em(patterns, n, rounds):
+    """The same estimation in numpy: share, rates of rejects on bad and good, posteriors of being bad, penalised log likelihoods."""
+    reject, keep = (patterns == quality.REJECT) * 1.0, (patterns == quality.KEEP) * 1.0
+    (a, b), (c, d), (e, f) = quality.BAD_VOTES, quality.GOOD_VOTES, quality.DOCUMENTS
+    q, path = (reject.sum(1) + 0.5) / (reject.sum(1) + keep.sum(1) + 1), []
+
+    def best(q):
+        x, y = (n * q) @ reject + a, (n * (1 - q)) @ reject + c
+        of_x, of_y = x + (n * q) @ keep + b, y + (n * (1 - q)) @ keep + d
+        wrong = x / of_x < y / of_y
+        both = (x + y) / (of_x + of_y)
+        return ((n * q).sum() + e) / (n.sum() + e + f), np.where(wrong, both, x / of_x), np.where(wrong, both, y / of_y)
+
+    share, bad, good = best(q)
+    for _ in range(rounds):
+        x = np.log(share) + reject @ np.log(bad) + keep @ np.log(1 - bad)
+        y = np.log(1 - share) + reject @ np.log(good) + keep @ np.log(1 - good)
+        prior = e * np.log(share) + f * np.log(1 - share) + (a * np.log(bad) + b * np.log(1 - bad) + c * np.log(good) + d * np.log(1 - good)).sum()
+        path.append((n * np.logaddexp(x, y)).sum() + prior)
+        q = 1 / (1 + np.exp(y - x))
+        share, bad, good = best(q)
+    return share, bad, good, path
+
+
+def test_estimation_is_expectation_maximisation(spark):
+    """Rates and likelihoods are those of numpy, round by round; the likelihood never falls."""
+    sf = "/root/testdata/sf0.01"
+    counted, c = quality.with_counts(read(spark, sf, "documents"))
+    voted = counted.select(F.xxhash64("text").alias("h"), quality.base_failed(F.col(c)).alias("failed"), quality.votes(F.col(c)).alias("v"))
+    distinct = voted.filter("NOT failed").select("h", "v").distinct().cache()
+    model = quality.fit(distinct, "v")
+    patterns, n = np.unique(np.array(distinct.toPandas().v.tolist()), axis=0, return_counts=True)
+    share, bad, good, path = em(patterns, n.astype(float), quality.ROUNDS)
+    assert model["share"] == pytest.approx(share, rel=1e-9)
+    assert [r["bad"] for r in model["rules"]] == pytest.approx(bad.tolist(), rel=1e-9) and [r["good"] for r in model["rules"]] == pytest.approx(good.tolist(), rel=1e-9)
+    assert model["path"] == pytest.approx(path, rel=1e-12) and min(np.diff(path)) > -1e-9 * abs(path[0])
+    row = spark.createDataFrame([(patterns[0].tolist(),)], "v array<int>").select(quality.posterior(F.col("v"), model)).first()[0]
+    score = lambda s, r: np.log(s) + sum(np.log(x) if v == quality.REJECT else np.log(1 - x) if v == quality.KEEP else 0 for v, x in zip(patterns[0], r, strict=True))
+    assert row == pytest.approx(1 / (1 + np.exp(score(share, bad) - score(1 - share, good))), rel=1e-9)
+    assert all(x > 0.5 for x in quality.accuracies(model).values())
+
+
+def test_base_and_verdict_of_the_query(spark, small):
+    """base_failed by brute force, kept by the posterior and never where the base fails."""
+    texts = {r.doc_id: r.text for r in read(spark, small, "documents").collect()}
+    for r in quality.op1_quality_rules(spark, small).collect():
+        n, chars, symbols, dup, repeated = counts(texts[r.doc_id])
+        assert (r.n_words, r.word_chars, r.n_symbols, r.n_dup_lines, r.n_repeat_words) == (n, chars, symbols, dup, repeated)
+        assert r.base_failed == (n < 10 or 100 * repeated > 20 * n)
+        assert r.kept == (not r.base_failed and r.p_good >= 0.5)
 
 
 # --- personal data ----------------------------------------------------------------------------------------------
@@ -198,11 +251,11 @@ def test_ownership_tells_examples_from_live_ones(spark):
 # --- packing ----------------------------------------------------------------------------------------------------
 def test_pieces_and_packing(spark, docs, odd):
     tokenizer = Tokenizer.from_file(packing.TOKENIZER_PATH)
-    tokenizer.encode_special_tokens = True
-    df = docs(odd + [(40, "<|endoftext|> is text")])
+    special = [(40 + i, x) for i, x in enumerate(["<|endoftext|> is a token", "hello <|endoftext|> world", "a  <|endoftext|>b c<|endoftext|>", " <|endoftext|><|endoftext|>, x"])]
+    df = docs(odd + special)
     rows = packing.pack_documents(df, with_ids=True).collect()
     want = []
-    for i, t in odd + [(40, "<|endoftext|> is text")]:
+    for i, t in odd + special:
         ids = tokenizer.encode(t or "", add_special_tokens=False).ids + [2]
         first = len(ids) % 1024 or 1024
         starts = [0, *range(first, len(ids), 1024)]
@@ -234,6 +287,11 @@ def test_packing_is_tight(spark):
     assert len(rows) == len(sizes) and used <= 1.02 * sum(sizes) / 1024 + 2
 
 
+def test_packing_with_clashing_names(spark):
+    rows = packing.pack(spark.createDataFrame([(5, "x", None), (1024, "y", 1)], "length bigint, sequence_id string, offset int")).collect()
+    assert sorted((r.sequence_id, r.offset_) for r in rows) == [("x", 0), ("y", 0)] and len({r.sequence_id_ for r in rows}) == 2
+
+
 def test_sum_of_squares_choice():
     bins, offsets = packing.sum_of_squares(np.array([6, 6, 4, 4]), 10)
     assert len(set(bins.tolist())) == 2 and sorted(offsets.tolist()) == [0, 0, 6, 6]
