@@ -2,7 +2,8 @@
 
 In any one order of all shingles, two such sets share a shingle among the first m - ceil(0.8 m) + 1 of each (m is the
 size of the set). Texts meet by these shingles; sizes, places and the number of shingles by which a pair meets exclude
-most pairs, and the whole sets of the rest are compared. The order puts shingles that are frequent in a sample last: it decides on the work, never on the result.
+most pairs, and the whole sets of the rest are compared. The order puts shingles that are frequent in a sample of bounded
+size (SAMPLE texts, the FREQUENT most frequent shingles) last: it decides on the work, never on the result.
 """
 
 from __future__ import annotations
@@ -22,9 +23,11 @@ from .components import components
 WIDTH, LEAST, OUT_OF = 5, 4, 5
 SEED = 42
 #: Texts whose shingles are counted, and the most frequent ones that are remembered.
-SAMPLE, FREQUENT = 8000, 100_000
+SAMPLE, FREQUENT = 32_000, 400_000
+#: Early keys that are asked of a pair where similar sets share as many.
+ASKED = 3
 #: Pairs held before they leave, and one in how many shingles is used to find large groups first.
-HELD, FIRST = 500_000, 8
+HELD, FIRST = 500_000, 4
 #: Parts into which the partners of one text are split for comparison.
 PARTS = 64
 _FACTORS = [np.uint64(xxhash.xxh64_intdigest(b"place %d" % i) | 1) for i in range(WIDTH + 1)]
@@ -59,10 +62,21 @@ def similar(x: np.ndarray, y: np.ndarray) -> bool:
 
 def _possible(m, n, i, j):
     """Whether sets of m and n shingles that share those at places i and j can be similar."""
-    most = np.minimum(i, j) + 1 + np.minimum(m - i, n - j) - 1
+    most = np.minimum(i, j) + np.minimum(m - i, n - j)
     return (OUT_OF * np.minimum(m, n) >= LEAST * np.maximum(m, n)) & ((LEAST + OUT_OF) * most >= LEAST * (m + n))
 
 
+def _need(m, n):
+    """How many shingles similar sets of m and n share at least."""
+    return -(-LEAST * (m + n) // (LEAST + OUT_OF))
+
+
+def _early(m, n, i, j):
+    """Whether the shingles at places i and j can be among the first _asked(m, n) that similar sets of m and n share:
+    at most that many, less one, come before them, and behind them lie no more than the shorter rest of a set."""
+    return np.minimum(m - i, n - j) + _asked(m, n) - 1 >= _need(m, n)
+
+
 def frequent(nodes: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     """Shingles that occur in two texts or more of a sample, sorted, and their counts: bounded, whatever the corpus."""
 
@@ -123,8 +137,12 @@ def _whole_keys(batches: Iterator[pa.RecordBatch], names: list[str]) -> Iterator
 def _least_met(m, n):
     """By how many keys similar sets of m and n shingles meet at least: what they share up to the earlier end of their
     two prefixes are keys of both, and behind it lies no more than the longer rest of a set."""
-    need = -(-LEAST * (m + n) // (LEAST + OUT_OF))
-    return np.maximum(1, need - (-(-LEAST * np.maximum(m, n) // OUT_OF) - 1))
+    return np.maximum(1, _need(m, n) - (-(-LEAST * np.maximum(m, n) // OUT_OF) - 1))
+
+
+def _asked(m, n):
+    """How many early keys a pair must share to be compared: more would exclude more pairs at each key, but let more keys count as early."""
+    return np.minimum(ASKED, _least_met(m, n))
 
 
 PAIRS = "a bigint, b bigint, least int, met bigint"
@@ -143,17 +161,20 @@ def _met(pairs: DataFrame, share: int = 1) -> DataFrame:
 
 
 def _stars(postings: DataFrame) -> DataFrame:
-    """Likely pairs of each text with the smallest node of its key, for one in FIRST keys."""
+    """Likely pairs of each text with the text of a key where the key comes first, for one in FIRST keys.
+
+    A text that others were made from has few shingles of its own, so that what it shares with its copies comes early in it.
+    """
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for key, node, size, place in _whole_keys(batches, ["key", "node", "size", "place"]):
+        for key, place, node, size in _whole_keys(batches, ["key", "place", "node", "size"]):
             first = np.searchsorted(key, key)
             near = np.flatnonzero((node != node[first]) & _possible(size, size[first], place, place[first]))
             if len(near):
                 yield _pair_batch([(node[near], node[first[near]], _least_met(size[near], size[first[near]]))])
 
-    rows = postings.filter(F.col("key") % FIRST == 0).repartition("key").sortWithinPartitions("key", "node")
-    return _met(rows.mapInArrow(compare, PAIRS), FIRST)
+    rows = postings.filter(F.col("key") % FIRST == 0).repartition("key").sortWithinPartitions("key", "place", "node")
+    return rows.mapInArrow(compare, PAIRS).select("a", "b").distinct()
 
 
 def _rest(postings: DataFrame) -> DataFrame:
@@ -171,9 +192,9 @@ def _rest(postings: DataFrame) -> DataFrame:
                 at = at[(key[at] == key[at + step]) & (OUT_OF * size[at] >= LEAST * size[at + step])]
                 if not len(at):
                     break
-                near = at[(label[at] != label[at + step]) & _possible(size[at], size[at + step], place[at], place[at + step])]
+                near = at[(label[at] != label[at + step]) & _early(size[at], size[at + step], place[at], place[at + step])]
                 if len(near):
-                    out.append((node[near], node[near + step], _least_met(size[near], size[near + step])))
+                    out.append((node[near], node[near + step], _asked(size[near], size[near + step])))
                     held += len(near)
                 if held > HELD:
                     yield _pair_batch(out)
