@@ -232,6 +232,8 @@ def test_similar_pairs_meet_often_enough():
         x, y = np.sort(order[:m]), np.sort(np.r_[order[:both], order[m:]])
         first = lambda s: s[: len(s) - -(-4 * len(s) // 5) + 1]
         assert len(np.intersect1d(first(x), first(y))) >= overlap._least_met(m, n)
+        _, i, j = np.intersect1d(first(x), first(y), return_indices=True)
+        assert overlap._early(m, n, i, j).sum() >= overlap._asked(m, n)
 
 
 # --- top-k ------------------------------------------------------------------------------------------------------
