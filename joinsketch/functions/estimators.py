@@ -2,7 +2,7 @@
 
 With n hashes kept, the largest at place top of the unit interval, p of them with a positive count, M the sum of
 counts: p/n * (n-1)/top distinct values, M/n * (n-1)/top rows. rule='formula' applies that always; rule='exact'
-takes p and M themselves from a sketch that holds all distinct values (fewer than k hashes).
+takes p and M themselves from a sketch that holds all distinct values.
 """
 
 from __future__ import annotations
@@ -31,7 +31,7 @@ def _estimate(s: Sketch, count: str, rule: str, name: str) -> DataFrame:
     n, value = F.col("n"), F.col(count)
     guess = scale_up(value, n, F.col("top"))
     if rule == "exact":
-        whole = (n < s.k) if s.k is not None else F.lit(False)
+        whole = F.lit(s.complete) if s.complete is not None else (n < s.k) if s.k is not None else F.lit(False)
         guess = F.when(whole, value.cast("double")).when(n == 1, value / F.col("top")).otherwise(guess)
     elif rule != "formula":
         raise ValueError("rule is 'formula' or 'exact'")
@@ -46,10 +46,11 @@ def cardinality(s: Sketch, rule: str = "formula") -> DataFrame:
     return _estimate(s, "m", rule, "cardinality_estimate")
 
 
-def tracked_ratio(s: Sketch) -> DataFrame:
-    """Share of the distinct values that the sketch holds: p over the distinct estimate; null without support."""
-    guess = scale_up(F.col("p"), F.col("n"), F.col("top"))
-    return stats(s).select(F.when(guess > 0, F.col("p") / guess).alias("tracked_ratio"))
+def tracked_ratio(s: Sketch, rule: str = "formula") -> DataFrame:
+    """Share of the distinct values that the sketch holds: p over the distinct estimate; null without support, 1 of a
+    complete sketch by the exact rule."""
+    guess = _estimate(s, "p", rule, "d").crossJoin(stats(s))
+    return guess.select(F.when(F.col("d") > 0, F.col("p") / F.col("d")).alias("tracked_ratio"))
 
 
 def distinct_plain(hashes: DataFrame, k: int) -> DataFrame:

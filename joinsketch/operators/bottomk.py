@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
@@ -18,13 +18,15 @@ STRATEGIES = ("groupby", "threshold", "fold")
 class Sketch:
     """rows has columns h, mult (bigint); k is None where the size is whatever rows holds.
 
-    A sketch of fewer than k rows holds every distinct value of its multiset.
+    complete tells whether it holds every distinct value of its multiset; where that is not known (None), a sketch of
+    fewer than k rows does.
     """
 
     rows: DataFrame
     k: int | None
     salt: str = ""
     family: str = "md5_52"
+    complete: bool | None = None
 
     def like(self, rows: DataFrame, k: int | None) -> Sketch:
         return Sketch(rows, k, self.salt, self.family)
@@ -68,6 +70,27 @@ def build(df: DataFrame, cols, k: int, salt: str = "", family: str = "md5_52", n
     return Sketch(rows, k, salt, family)
 
 
+def local(spark: SparkSession, rows: list, k: int, salt: str, family: str) -> Sketch:
+    """A sketch of the k smallest of up to k + 1 rows (h, mult): one more tells that it is not complete."""
+    kept = sorted((r["h"], r["mult"]) for r in rows)
+    return Sketch(spark.createDataFrame(kept[:k], "h bigint, mult bigint"), k, salt, family, len(kept) <= k)
+
+
+def measured(df: DataFrame, cols, k: int, salt: str = "", family: str = "md5_52") -> Sketch:
+    """build(), computed at once, at most k + 1 rows on the driver, and known to be complete or not, also at just k values."""
+    return local(df.sparkSession, build(df, cols, k + 1, salt, family).rows.collect(), k, salt, family)
+
+
+def measured_pair(df: DataFrame, a, b, k: int, salt_a: str, salt_b: str, family: str = "md5_52") -> tuple[Sketch, Sketch]:
+    """measured() of two columns, or sets of columns, in one scan."""
+    sides = [(0, a, salt_a), (1, b, salt_b)]
+    h = [F.struct(F.lit(i).alias("side"), hash_col(*([c] if isinstance(c, str | Column) else c), salt=salt, family=family).alias("h")) for i, c, salt in sides]
+    counted = df.select(F.inline(F.array(*h))).filter("h IS NOT NULL").groupBy("side", "h").agg(F.count(F.lit(1)).alias("mult"))
+    rank = F.row_number().over(Window.partitionBy("side").orderBy("h"))
+    rows = counted.withColumn("_rank", rank).filter(F.col("_rank") <= k + 1).collect()
+    return tuple(local(df.sparkSession, [r for r in rows if r["side"] == i], k, salt, family) for i, _, salt in sides)
+
+
 def _fold(k: int):
     def run(batches: Iterator) -> Iterator:
         import numpy as np

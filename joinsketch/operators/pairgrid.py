@@ -31,9 +31,9 @@ class Grid:
 
 
 def limits(a: Sketch, b: Sketch) -> tuple[int, int]:
-    """Largest hashes of both sketches: two numbers, so that the optimiser sees constants."""
+    """Largest hashes of both sketches, 0 of an empty one: two numbers, so that the optimiser sees constants."""
     row = a.rows.agg(F.max("h").alias("la")).crossJoin(b.rows.agg(F.max("h").alias("lb"))).first()
-    return row["la"], row["lb"]
+    return row["la"] or 0, row["lb"] or 0
 
 
 def hash_pairs(df: DataFrame, a, b, salt_a: str, salt_b: str, family: str = "md5_52") -> DataFrame:
@@ -76,11 +76,15 @@ def mask_of(h: Column, bits: int, probes: int) -> Column:
 
 
 def build_tiled(df: DataFrame, a, b, limit_a: int, limit_b: int, m: int, n: int, salt_a: str = "", salt_b: str = "", family: str = "md5_52", bits: int = 32, probes: int = 1) -> Grid:
+    return tiles_of(clip(hash_pairs(df, a, b, salt_a, salt_b, family), limit_a, limit_b), limit_a, limit_b, m, n, bits, probes)
+
+
+def tiles_of(pairs: DataFrame, limit_a: int, limit_b: int, m: int, n: int, bits: int = 32, probes: int = 1) -> Grid:
+    """Tiled grid of hash pairs (ha, hb) within the limits: also of a lossless grid's, without reading the relation again."""
     if not 2 <= bits <= 62:
         raise ValueError("masks hold 2 to 62 bits")
     if max(m, n) > 2048:
         raise ValueError("a hash times more than 2048 tiles leaves 64 bits")
-    pairs = clip(hash_pairs(df, a, b, salt_a, salt_b, family), limit_a, limit_b)
     tiles = pairs.groupBy(tile_of(F.col("ha"), limit_a, m).alias("row"), tile_of(F.col("hb"), limit_b, n).alias("col"))
     rows = tiles.agg(F.bit_or(mask_of(F.col("ha"), bits, probes)).alias("bloom_a"), F.bit_or(mask_of(F.col("hb"), bits, probes)).alias("bloom_b"))
     return Grid(rows, limit_a, limit_b, m, n, bits, probes)

@@ -31,7 +31,7 @@ def _covers(grid: Grid, mask: str, h: str):
     return F.col(mask).bitwiseAND(need) == need
 
 
-def seen_pairs(grid: Grid, a: DataFrame, b: DataFrame, by_a: list[str] = (), by_b: list[str] = ()) -> DataFrame:
+def seen_pairs(grid: Grid, a: DataFrame, b: DataFrame, by_a: list = (), by_b: list = ()) -> DataFrame:
     """Pairs of positive hashes that the grid has seen, with da and db, their multiplicities, and cnt of a lossless grid.
 
     a (by_a..., h, mult) and b (by_b..., h, mult) may hold many sketches at once. The grid is joined with one side
@@ -39,7 +39,7 @@ def seen_pairs(grid: Grid, a: DataFrame, b: DataFrame, by_a: list[str] = (), by_
     """
     a = a.filter("mult > 0").select(*by_a, F.col("h").alias("ha"), F.col("mult").alias("da"))
     b = b.filter("mult > 0").select(*by_b, F.col("h").alias("hb"), F.col("mult").alias("db"))
-    keep = [*by_a, *by_b, "ha", "hb", "da", "db"]
+    keep = [*a.drop("ha", "da").columns, *b.drop("hb", "db").columns, "ha", "hb", "da", "db"]
     if grid.m is None:
         return grid.rows.join(a, "ha").join(b, "hb").select(*keep, "cnt")
     a = a.filter(F.col("ha") <= grid.limit_a).withColumn("row", tile_of(F.col("ha"), grid.limit_a, grid.m))

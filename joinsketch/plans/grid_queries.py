@@ -9,7 +9,8 @@ from joinsketch.functions import metrics
 from joinsketch.functions.hashing import hash_col
 from joinsketch.operators import baselines as B
 from joinsketch.operators import bottomk, pairgrid, setops, starjoin, translate
-from joinsketch.sources.tables import table
+from joinsketch.sources.catalog import load_synopsis, save_synopsis
+from joinsketch.sources.tables import scratch, table
 
 from . import oracle as O
 from .advisor import distribution, join_order
@@ -90,10 +91,12 @@ def products(s, d, k=100, rule="product"):
     return syn, mul(syn.a, d1, "p_partkey", "a|"), mul(syn.b, d2, "s_suppkey", "b|")
 
 
-def products_sql(k=100, rule="product"):
-    p1 = O.combine("s1", O.sketch("part", "p_partkey", k, "a|", "p_size < 25"), k, rule)
-    p2 = O.combine("s2", O.sketch("supplier", "s_suppkey", k, "b|", "s_nationkey >= 5"), k, rule)
-    return f"p1 AS MATERIALIZED (SELECT * FROM {p1}), p2 AS MATERIALIZED (SELECT * FROM {p2}), met AS MATERIALIZED (SELECT ha, hb, cnt, p1.mult AS da, p2.mult AS db FROM grid JOIN p1 ON p1.h = ha AND p1.mult > 0 JOIN p2 ON p2.h = hb AND p2.mult > 0)"
+def products_sql(k=100, rule="product", where1="p_size < 25", where2="s_nationkey >= 5"):
+    p1 = O.combine("s1", O.sketch("part", "p_partkey", k, "a|", where1), k, rule)
+    p2 = O.combine("s2", O.sketch("supplier", "s_suppkey", k, "b|", where2), k, rule)
+    fits = lambda s, key, salt, table, where, col: f"(SELECT count(DISTINCT {col}) FROM f) <= {k} AND (SELECT count(*) FROM {O.sketch(table, key, k + 1, salt, where)}) <= {k} AND (SELECT count(*) FROM (SELECT h FROM {s} UNION SELECT h FROM {O.sketch(table, key, k, salt, where)})) <= {k}"
+    flags = f"flags AS MATERIALIZED (SELECT {fits('s1', 'p_partkey', 'a|', 'part', where1, 'a')} AS wa, {fits('s2', 's_suppkey', 'b|', 'supplier', where2, 'b')} AS wb)"
+    return f"{flags}, p1 AS MATERIALIZED (SELECT * FROM {p1}), p2 AS MATERIALIZED (SELECT * FROM {p2}), met AS MATERIALIZED (SELECT ha, hb, cnt, p1.mult AS da, p2.mult AS db FROM grid JOIN p1 ON p1.h = ha AND p1.mult > 0 JOIN p2 ON p2.h = hb AND p2.mult > 0)"
 
 
 def both_sides(t):
@@ -164,19 +167,50 @@ def false_positives(s, d):
 
 # --- one star query ---------------------------------------------------------------------------------------------
 def result_sql(pairs, w="1"):
-    one = lambda x: f"(n{x} - 1) / (n{x} * t{x})"
-    return f"""SELECT round(CASE WHEN na > 1 AND nb > 1 THEN w * ({one('a')}) * ({one('b')}) ELSE 0.0 END, 6) AS size_estimate, tracked_pairs, CASE WHEN tracked_pairs = 0 THEN 'empty' WHEN tracked_pairs < 30 THEN 'low_support' ELSE 'ok' END AS status
-FROM (SELECT coalesce(sum({w}), 0)::BIGINT AS w, count(*) AS tracked_pairs, count(DISTINCT ha) AS na, max((ha + 1) / {O.UNIT}) AS ta, count(DISTINCT hb) AS nb, max((hb + 1) / {O.UNIT}) AS tb FROM {pairs})"""
+    return f"""SELECT round(CASE WHEN na > 0 THEN w * ({O.inverse_ratio('a')}) * ({O.inverse_ratio('b')}) ELSE 0.0 END, 6) AS size_estimate, tracked_pairs, CASE WHEN tracked_pairs = 0 THEN 'empty' WHEN tracked_pairs < 30 THEN 'low_support' ELSE 'ok' END AS status
+FROM (SELECT coalesce(sum({w}), 0)::BIGINT AS w, count(*) AS tracked_pairs, count(DISTINCT ha) AS na, max((ha + 1) / {O.UNIT}) AS ta, count(DISTINCT hb) AS nb, max((hb + 1) / {O.UNIT}) AS tb FROM {pairs}), flags"""
 
 
-def dims(s, d, k=100):
-    return bottomk.build(table(s, d, "part").filter("p_size < 25"), "p_partkey", k, salt="a|"), bottomk.build(table(s, d, "supplier").filter("s_nationkey >= 5"), "s_suppkey", k, salt="b|")
+def dims(s, d, k=100, where1="p_size < 25", where2="s_nationkey >= 5"):
+    return bottomk.measured(table(s, d, "part").filter(where1), "p_partkey", k, salt="a|"), bottomk.measured(table(s, d, "supplier").filter(where2), "s_suppkey", k, salt="b|")
 
 
 query("star_lossless", f"WITH {base()}, {products_sql()} {result_sql('met')}")(lambda s, d: r6(starjoin.estimate_star(synopsis(s, d), *dims(s, d))))
 query("ext_star_counts", f"WITH {base()}, {products_sql()} {result_sql('met', 'cnt')}")(lambda s, d: r6(starjoin.estimate_star(synopsis(s, d), *dims(s, d), "counts")))
 query("star_tiled", f"WITH {base()}, {tiles_sql(100)}, {products_sql()}, tp AS MATERIALIZED (SELECT * FROM {tiled_pairs_sql(100)}) {result_sql('tp')}")(lambda s, d: r6(starjoin.estimate_star(synopsis(s, d, tiles=100), *dims(s, d))))
 query("star_status", f"WITH {base(10)}, {products_sql(10)} {result_sql('met')}")(lambda s, d: r6(starjoin.estimate_star(synopsis(s, d, 10), *dims(s, d, 10))))
+# Narrow sides whose keys are all tracked, a single key, and predicates of which no pair is tracked; the fact is the whole of lineitem.
+_NARROW = {"star_complete_side": (400, "TRUE", "s_suppkey < 3"), "star_point_predicate": (400, "TRUE", "s_suppkey = 5"), "star_both_narrow": (400, "p_partkey < 200", "s_suppkey < 20")}
+for _n, (_k, _w1, _w2) in _NARROW.items():
+    query(_n, f"WITH {base(_k, STARS['star_part_supp'].sql['fact'])}, {products_sql(_k, where1=_w1, where2=_w2)} {result_sql('met')}")(
+        lambda s, d, k=_k, w1=_w1, w2=_w2: r6(starjoin.estimate_star(starjoin.summarise(lineitem_pairs(s, d), "a", "b", k), *dims(s, d, k, w1, w2)))
+    )
+
+
+@query("star_from_saved", f"WITH {base()}, {products_sql()} {result_sql('met')}")
+def star_from_saved(s, d):
+    """Offline: the synopsis of the fact is computed and saved. Online: it is loaded, and the dimensions' sketches are made on the fly."""
+    path = scratch(s)
+    save_synopsis(synopsis(s, d), path)
+    return r6(starjoin.estimate_star(load_synopsis(s, path), *dims(s, d)))
+
+
+_FB = ("p_partkey = 7", "s_suppkey >= 5")
+
+
+@query("star_fallback", f"""WITH {base()}, {products_sql(where1=_FB[0], where2=_FB[1])}, e AS ({result_sql('met')}),
+z AS (SELECT (SELECT avg(({_FB[0]})::INT) FROM part) * (SELECT avg(({_FB[1]})::INT) FROM supplier) * (SELECT count(*) FROM f)::DOUBLE * (SELECT count(*) FROM part) * (SELECT count(*) FROM supplier)
+ / greatest((SELECT count(DISTINCT a) FROM f), (SELECT count(DISTINCT p_partkey) FROM part)) / greatest((SELECT count(DISTINCT b) FROM f), (SELECT count(DISTINCT s_suppkey) FROM supplier)) AS other)
+SELECT round(CASE WHEN tracked_pairs = 0 THEN other ELSE size_estimate END, 6) AS size_estimate, tracked_pairs, CASE WHEN tracked_pairs = 0 THEN 'fallback' ELSE status END AS status FROM e, z""")
+def star_fallback(s, d):
+    """Where no pair is tracked the independence estimate takes over, and says so."""
+    part, supplier = table(s, d, "part"), table(s, d, "supplier")
+    stats = B.catalogue(fact(s, d), "a", "b", part, "p_partkey", supplier, "s_suppkey")
+    shares = B.predicate_share(part, F.expr(_FB[0])).withColumnRenamed("share", "x").crossJoin(B.predicate_share(supplier, F.expr(_FB[1])).withColumnRenamed("share", "z"))
+    other = shares.select(B.independence(stats, F.col("x"), F.col("z")).alias("size_estimate"))
+    return r6(starjoin.estimate_star(synopsis(s, d), *dims(s, d, 100, *_FB), fallback=other))
+
+
 _EXACT = f"WITH f AS ({W.sql['fact']}) SELECT count(*) AS true_size FROM f JOIN part ON a = p_partkey JOIN supplier ON b = s_suppkey WHERE p_size < 25 AND s_nationkey >= 5"
 _filtered = lambda s, d: (table(s, d, "part").filter("p_size < 25").select("p_partkey"), table(s, d, "supplier").filter("s_nationkey >= 5").select("s_suppkey"))
 query("base_exact", _EXACT)(lambda s, d: (lambda x: B.exact_star(fact(s, d), "a", "b", x[0], "p_partkey", x[1], "s_suppkey"))(_filtered(s, d)))
@@ -190,13 +224,14 @@ g2 AS (SELECT {O.hashed('l_orderkey', 'o|')} AS hm, {O.hashed('l_partkey', 'p|')
 m AS (SELECT coalesce(sum(c1 * c2), 0)::BIGINT AS w, count(DISTINCT ha) AS n0, max((ha + 1) / {O.UNIT}) AS t0, count(DISTINCT hm) AS n1, max((hm + 1) / {O.UNIT}) AS t1, count(DISTINCT hz) AS n2, max((hz + 1) / {O.UNIT}) AS t2 FROM g1 JOIN g2 USING (hm))"""
 
 
-@query("ext_chain4", f"WITH {_CH} SELECT round(CASE WHEN n0 > 1 AND n1 > 1 AND n2 > 1 THEN w * ((n0 - 1) / (n0 * t0)) * ((n1 - 1) / (n1 * t1)) * ((n2 - 1) / (n2 * t2)) ELSE 0.0 END, 6) AS size_estimate, (SELECT count(*) FROM lineitem JOIN orders ON l_orderkey = o_orderkey) AS true_size FROM m")
+@query("ext_chain4", f"""WITH {_CH} SELECT round(CASE WHEN n0 > 0 THEN w * ({O.inverse_ratio('0')}) * ({O.inverse_ratio('1')}) * ({O.inverse_ratio('2')}) ELSE 0.0 END, 6) AS size_estimate, (SELECT count(*) FROM lineitem JOIN orders ON l_orderkey = o_orderkey) AS true_size
+FROM m, (SELECT (SELECT count(DISTINCT o_custkey) FROM orders) <= 400 AS w0, (SELECT count(DISTINCT o_orderkey) FROM orders) <= 4000 AND (SELECT count(DISTINCT l_orderkey) FROM lineitem) <= 4000 AS w1, (SELECT count(DISTINCT l_partkey) FROM lineitem) <= 400 AS w2)""")
 def ext_chain4(s, d):
     """part - lineitem - orders - customer: two grids that share the order key."""
     orders, lines = table(s, d, "orders").select("o_custkey", "o_orderkey"), table(s, d, "lineitem").select("l_orderkey", "l_partkey")
 
     def syn(df, a, b, ka, kb, salt_a, salt_b):
-        sa, sb = bottomk.build(df, a, ka, salt=salt_a), bottomk.build(df, b, kb, salt=salt_b)
+        sa, sb = bottomk.measured(df, a, ka, salt=salt_a), bottomk.measured(df, b, kb, salt=salt_b)
         return starjoin.FactSynopsis(sa, sb, pairgrid.build_lossless(df, a, b, *pairgrid.limits(sa, sb), salt_a, salt_b))
 
     size = starjoin.chain(syn(orders, "o_custkey", "o_orderkey", 400, 4000, "c|", "o|"), syn(lines, "l_orderkey", "l_partkey", 4000, 400, "o|", "p|"), "counts")

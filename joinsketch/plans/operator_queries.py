@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import functions as F
@@ -12,25 +11,13 @@ from joinsketch.functions import udfs
 from joinsketch.functions.hashing import UNIT, hash_col, unit
 from joinsketch.operators import bottomk
 from joinsketch.sources.catalog import load_grid, load_sketch, save_grid, save_sketch
-from joinsketch.sources.tables import band, table
+from joinsketch.sources.tables import band, scratch, table
 
 from . import oracle as O
+from .grid_queries import base, synopsis
 from .registry import query
 from .sketch_queries import SK, part_sketch, r6
 
-MAX_KEY = 1000
-
-
-def scratch(s) -> str:
-    """A new folder for files that a query writes and reads: the shared one, or a temporary one in local tests."""
-    shared = s.conf.get("spark.checkpoint.dir", None) or s.sparkContext.getCheckpointDir()
-    if not shared:
-        if not s.sparkContext.master.startswith("local"):
-            raise RuntimeError("set spark.checkpoint.dir to a shared folder")
-        shared = tempfile.mkdtemp()
-    return f"{shared.rstrip('/')}/op-{uuid.uuid4().hex}"
-
-
 def sql(name, text, duck=None):
     """The same statement for Spark SQL over views of the tables, and for DuckDB."""
 
@@ -74,13 +61,26 @@ def op_save_load_sketch(s, d):
     return load_sketch(s, path).rows
 
 
-@query("op_save_load_grid", "SELECT 3 AS pairs")
+@query("op_save_load_grid", f"WITH {base()} SELECT ha, hb, cnt FROM grid")
 def op_save_load_grid(s, d):
-    from joinsketch.operators.pairgrid import build_lossless
-
+    """The grid of the correlated star, saved and loaded."""
     path = scratch(s)
-    save_grid(build_lossless(table(s, d, "region").limit(3), "r_regionkey", "r_name", None, None), path)
-    return load_grid(s, path).rows.agg(F.count(F.lit(1)).cast("int").alias("pairs"))
+    save_grid(synopsis(s, d).grid, path)
+    return load_grid(s, path).rows
+
+
+@query("op_bucketed_write", "SELECT o_custkey, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1")
+def op_bucketed_write(s, d):
+    """Two tables bucketed by their join key: the join and the count after it move no rows."""
+    one, two = (f"js_{uuid.uuid4().hex}" for _ in range(2))
+    try:
+        table(s, d, "orders").select("o_custkey").write.bucketBy(8, "o_custkey").sortBy("o_custkey").option("path", scratch(s)).saveAsTable(one)
+        table(s, d, "customer").select("c_custkey").write.bucketBy(8, "c_custkey").sortBy("c_custkey").option("path", scratch(s)).saveAsTable(two)
+        joined = s.table(one).hint("merge").join(s.table(two), F.col("o_custkey") == F.col("c_custkey"))
+        return s.createDataFrame(joined.groupBy("o_custkey").agg(F.count(F.lit(1)).alias("n")).toArrow())
+    finally:
+        for n in (one, two):
+            s.sql(f"DROP TABLE IF EXISTS {n}")
 
 
 @query("op_partitioned_write", "SELECT o_orderpriority, count(*) AS n FROM orders WHERE o_orderpriority = '1-URGENT' GROUP BY 1")
@@ -126,11 +126,7 @@ query("op_join_anti", f"SELECT count(*) AS n FROM part WHERE {O.hashed('p_partke
     lambda s, d: table(s, d, "part").select(hash_col("p_partkey").alias("h")).join(part_sketch(s, d).rows, "h", "left_anti").agg(F.count(F.lit(1)).alias("n"))
 )
 sql("op_join_cross", "SELECT r_name, n_name FROM region CROSS JOIN nation")
-query("op_join_band", f"SELECT c_custkey AS a, p_partkey AS b FROM customer, part WHERE c_custkey < {MAX_KEY} AND abs(2 * c_custkey - p_partkey) <= 3")(
-    lambda s, d: band(table(s, d, "customer").filter(F.col("c_custkey") < MAX_KEY), "c_custkey", table(s, d, "part"), "p_partkey", 2, 3)
-)
-# The same band over all customers.
-query("op_join_band_whole", "SELECT c_custkey AS a, p_partkey AS b FROM customer JOIN part ON p_partkey BETWEEN 2 * c_custkey - 3 AND 2 * c_custkey + 3")(
+query("op_join_band", "SELECT c_custkey AS a, p_partkey AS b FROM customer JOIN part ON p_partkey BETWEEN 2 * c_custkey - 3 AND 2 * c_custkey + 3")(
     lambda s, d: band(table(s, d, "customer"), "c_custkey", table(s, d, "part"), "p_partkey", 2, 3)
 )
 _EV = "event_id, user_id, ts"

@@ -16,22 +16,20 @@ def _rounded(df, names):
 
 
 BOX = ["q1", "q_median", "q3", "q_p95", "q_max"]
-# The star without finite error (a zero estimate) leaves no box: infinite errors count as one large number.
-CAP = 1e12
 
 
 def _box(w, selective: bool):
     def run(spark, sf):
         rows = estimates(w, spark, sf)
         rows = rows.filter("sel1 < 0.5") if selective else rows
-        boxed = metrics.box(rows.withColumn("q_error", F.least("q_error", F.lit(CAP))), ["estimator"])
+        boxed = metrics.box(rows, ["estimator"])
         return _rounded(boxed, [*BOX, "whisker_low", "whisker_high"])
 
     return run
 
 
 def _box_sql(cte: str, where: str) -> str:
-    e = f"(SELECT estimator, least(q_error, {CAP}) AS q FROM errors WHERE {where})"
+    e = f"(SELECT estimator, q_error AS q FROM errors WHERE {where})"
     p = lambda x: f"quantile_cont(q, {x})"
     return f"""WITH {cte}, e AS MATERIALIZED (SELECT * FROM {e}),
 b AS (SELECT estimator, count(*) AS queries, {p(0.25)} AS q1, {p(0.5)} AS q_median, {p(0.75)} AS q3, {p(0.95)} AS q_p95, max(q) AS q_max FROM e GROUP BY 1)
@@ -45,7 +43,7 @@ for _name, _w in STARS.items():
     _cte = O.star(_w.sql["fact"], _w.sql["d1"], _w.sql["d2"], _w.sql["cut1"], _w.sql["cut2"], _w.sql["cond1"], _w.sql["cond2"], _w.k, _w.tiles)
     query(f"{_name}_estimates", f"WITH {_cte} SELECT * FROM errors")(lambda spark, sf, w=_w: estimates(w, spark, sf))
     query(f"{_name}_box", _box_sql(_cte, "TRUE"))(_box(_w, False))
-    if _name in ("ex2_paper_size", "star_band", "star_part_supp"):
+    if _name in ("ex2_paper_size", "star_band", "star_part_supp", "star_cust_part"):
         query(f"{_name}_box_selective", _box_sql(_cte, "sel1 < 0.5"))(_box(_w, True))
         _r = "log2(CASE WHEN size_estimate > 0 THEN size_estimate END / true_size)"
         query(

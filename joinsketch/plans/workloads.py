@@ -10,9 +10,12 @@ from pyspark.sql import functions as F
 
 from joinsketch.functions.metrics import q_error
 from joinsketch.operators import baselines, starjoin
-from joinsketch.sources.tables import band, table
+from joinsketch.sources.catalog import saved
+from joinsketch.sources.tables import band, scratch, table
 
-ESTIMATORS = ("lossless", "tiled", "counting", "independence")
+ESTIMATORS = ("lossless", "tiled", "counting", "independence", "uniform")
+#: Those that estimate how many distinct key pairs join, not how many rows.
+EXISTENCE = ("lossless", "tiled")
 
 
 @dataclass(frozen=True)
@@ -116,42 +119,59 @@ STARS: dict[str, Star] = {
 
 
 def true_sizes(w: Star, spark: SparkSession, sf: str, c1: list, c2: list) -> DataFrame:
-    """(c1, c2, true_size) of the non-empty combinations: one join, counted by which predicates a row passes."""
+    """(c1, c2, true_size, true_pairs) of the non-empty combinations, in rows and in distinct key pairs: one join, counted by which predicates a pair passes."""
     marks = lambda x, keep, cuts: F.concat(*[keep(F.col(x), F.lit(c)).cast("int").cast("string") for c in cuts])
     d1 = w.d1(spark, sf).select("a", marks("x", w.keep1, c1).alias("m1"))
     d2 = w.d2(spark, sf).select("b", marks("y", w.keep2, c2).alias("m2"))
-    counted = w.fact(spark, sf).join(d1, "a").join(d2, "b").groupBy("m1", "m2").agg(F.count(F.lit(1)).alias("n"))
+    pairs = w.fact(spark, sf).groupBy("a", "b").agg(F.count(F.lit(1)).alias("n"))
+    counted = pairs.join(d1, "a").join(d2, "b").groupBy("m1", "m2").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("p"))
     passed = lambda m, cuts: F.filter(F.transform(F.array(*map(F.lit, cuts)), lambda c, i: F.when(F.substring(m, i + 1, F.lit(1)) == "1", c)), lambda c: c.isNotNull())
-    each = counted.select(F.explode(passed(F.col("m1"), c1)).alias("c1"), "m2", "n").select("c1", F.explode(passed(F.col("m2"), c2)).alias("c2"), "n")
-    return each.groupBy("c1", "c2").agg(F.sum("n").cast("bigint").alias("true_size"))
+    each = counted.select(F.explode(passed(F.col("m1"), c1)).alias("c1"), "m2", "n", "p").select("c1", F.explode(passed(F.col("m2"), c2)).alias("c2"), "n", "p")
+    return each.groupBy("c1", "c2").agg(F.sum("n").cast("bigint").alias("true_size"), F.sum("p").cast("bigint").alias("true_pairs"))
+
+
+def textbook(dim: DataFrame, column: str, keep, cuts: DataFrame, cut: str, name: str) -> DataFrame:
+    """(cut, name): share of each cut by position between minimum and maximum, or one over the distinct count."""
+    if keep is OTHER:
+        return cuts.crossJoin(dim.agg((1 - 1 / F.countDistinct(column)).alias(name)))
+    low, high = F.col("low"), F.col("high")
+    below = F.least(F.greatest((F.col(cut) - low).cast("double") / (high - low), F.lit(0.0)), F.lit(1.0))
+    return cuts.crossJoin(dim.agg(F.min(column).alias("low"), F.max(column).alias("high"))).select(cut, (below if keep is LESS else 1 - below).alias(name))
 
 
 def estimates(w: Star, spark: SparkSession, sf: str) -> DataFrame:
-    """(c1, c2, sel1, true_size, estimator, size_estimate, tracked_pairs, status, q_error) for non-empty combinations.
+    """(c1, c2, sel1, true_size, true_pairs, estimator, size_estimate, tracked_pairs, status, q_error) for non-empty combinations.
 
-    The synopses of the fact are computed once; every combination of predicates is a row of one job per estimator.
+    The synopses of the fact are computed once, in two scans, saved and read by each estimator; every combination of
+    predicates is a row of one job per estimator. Where a synopsis tracks no pair, the independence estimate stands in.
+    The existence estimators are judged against distinct key pairs, the others against rows.
     """
     c1, c2 = w.cuts(spark, sf)
     one = lambda name, v: spark.range(1).select(F.explode(F.array(*map(F.lit, v))).alias(name))
     fact, d1, d2 = w.fact(spark, sf), w.d1(spark, sf), w.d2(spark, sf)
-    plain = starjoin.summarise(fact, "a", "b", w.k)
-    tiled = starjoin.FactSynopsis(plain.a, plain.b, starjoin.build_tiled(fact, "a", "b", plain.grid.limit_a, plain.grid.limit_b, w.tiles, w.tiles, "a|", "b|"))
+    plain = saved(starjoin.summarise(fact, "a", "b", w.k), scratch(spark))
+    tiled = saved(starjoin.with_tiles(plain, w.tiles), scratch(spark))
     j1 = starjoin.dimension_products(plain.a, d1, "a", one("c1", c1), "c1", w.keep1(F.col("x"), F.col("c1")))
     j2 = starjoin.dimension_products(plain.b, d2, "b", one("c2", c2), "c2", w.keep2(F.col("y"), F.col("c2")))
     many = lambda f, weights: starjoin.estimate_many(f, j1, j2, "c1", "c2", weights)
     share = lambda d, cuts, c, keep, name: d.crossJoin(F.broadcast(one(c, cuts))).groupBy(c).agg(F.avg(keep.cast("int")).alias(name))
     s1, s2 = share(d1, c1, "c1", w.keep1(F.col("x"), F.col("c1")), "sel1"), share(d2, c2, "c2", w.keep2(F.col("y"), F.col("c2")), "sel2")
     stats = baselines.catalogue(fact, "a", "b", d1, "a", d2, "b")
-    flat = s1.crossJoin(s2).select("c1", "c2", baselines.independence(stats, F.col("sel1"), F.col("sel2")).alias("size_estimate"), F.lit(None).cast("bigint").alias("tracked_pairs"), F.lit("ok").alias("status"))
-    each = {"lossless": many(plain, "pairs"), "tiled": many(tiled, "pairs"), "counting": many(plain, "counts"), "independence": flat}
+    known = lambda x: x.select("c1", "c2", baselines.independence(stats, F.col("sel1"), F.col("sel2")).alias("size_estimate"), F.lit(None).cast("bigint").alias("tracked_pairs"), F.lit("ok").alias("status"))
+    flat = known(s1.crossJoin(s2))
+    uniform = known(textbook(d1, "x", w.keep1, one("c1", c1), "c1", "sel1").crossJoin(textbook(d2, "y", w.keep2, one("c2", c2), "c2", "sel2")))
+    each = {"lossless": many(plain, "pairs"), "tiled": many(tiled, "pairs"), "counting": many(plain, "counts"), "independence": flat, "uniform": uniform}
     found = None
     for name, df in each.items():
         df = df.withColumn("estimator", F.lit(name))
         found = df if found is None else found.unionByName(df)
-    truth = true_sizes(w, spark, sf, c1, c2).join(s1, "c1").select("c1", "c2", F.round("sel1", 6).alias("sel1"), "true_size", F.explode(F.array(*map(F.lit, ESTIMATORS))).alias("estimator"))
-    rows = truth.join(found, ["c1", "c2", "estimator"], "left")
+    truth = true_sizes(w, spark, sf, c1, c2).join(s1, "c1").select("c1", "c2", F.round("sel1", 6).alias("sel1"), "true_size", "true_pairs", F.explode(F.array(*map(F.lit, ESTIMATORS))).alias("estimator"))
+    rows = truth.join(found, ["c1", "c2", "estimator"], "left").join(flat.select("c1", "c2", F.col("size_estimate").alias("other")), ["c1", "c2"])
+    synoptic = F.col("estimator").isin("independence", "uniform")
+    rows = rows.filter(synoptic).unionByName(starjoin.or_else(rows.filter(~synoptic), F.col("other")))
     rows = rows.select(
-        "c1", "c2", "sel1", "true_size", "estimator", F.round(F.coalesce("size_estimate", F.lit(0.0)), 6).alias("size_estimate"),
-        F.coalesce("tracked_pairs", F.lit(0)).cast("bigint").alias("tracked_pairs"), F.coalesce("status", F.lit("empty")).alias("status"),
+        "c1", "c2", "sel1", "true_size", "true_pairs", "estimator", F.round("size_estimate", 6).alias("size_estimate"),
+        F.coalesce("tracked_pairs", F.lit(0)).cast("bigint").alias("tracked_pairs"), "status",
     )
-    return rows.withColumn("q_error", F.round(q_error(F.col("size_estimate"), F.col("true_size")), 6))
+    truth_of = F.when(F.col("estimator").isin(*EXISTENCE), F.col("true_pairs")).otherwise(F.col("true_size"))
+    return rows.withColumn("q_error", F.round(q_error(F.col("size_estimate"), truth_of), 6))

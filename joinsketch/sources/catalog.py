@@ -4,34 +4,54 @@ from __future__ import annotations
 
 import json
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from joinsketch.operators.bottomk import Sketch
 from joinsketch.operators.pairgrid import Grid
+from joinsketch.operators.starjoin import FactSynopsis
 
 
-def save_sketch(s: Sketch, path: str) -> None:
-    meta = json.dumps({"k": s.k, "salt": s.salt, "family": s.family})
-    s.rows.coalesce(1).withColumn("meta", F.lit(meta)).write.mode("overwrite").parquet(path)
+def _save(rows: DataFrame, meta: dict, path: str) -> None:
+    """The rows, and the metadata as a table of one row beside them, so that an empty synopsis keeps its shape."""
+    rows.write.mode("overwrite").parquet(f"{path}/rows")
+    rows.sparkSession.range(1).select(F.lit(json.dumps(meta)).alias("meta")).coalesce(1).write.mode("overwrite").parquet(f"{path}/meta")
+
 
+def _load(spark: SparkSession, path: str) -> tuple[DataFrame, dict]:
+    return spark.read.parquet(f"{path}/rows"), json.loads(spark.read.parquet(f"{path}/meta").first()[0])
 
-def _meta(rows) -> dict:
-    first = rows.select("meta").first()
-    return json.loads(first[0]) if first else {}
+
+def save_sketch(s: Sketch, path: str) -> None:
+    _save(s.rows.coalesce(1), {"k": s.k, "salt": s.salt, "family": s.family, "complete": s.complete}, path)
 
 
 def load_sketch(spark: SparkSession, path: str) -> Sketch:
-    rows = spark.read.parquet(path)
-    meta = _meta(rows)
-    return Sketch(rows.drop("meta"), meta.get("k"), meta.get("salt", ""), meta.get("family", "md5_52"))
+    rows, meta = _load(spark, path)
+    return Sketch(rows, **meta)
 
 
 def save_grid(g: Grid, path: str) -> None:
-    meta = json.dumps({"limit_a": g.limit_a, "limit_b": g.limit_b, "m": g.m, "n": g.n, "bits": g.bits, "probes": g.probes})
-    g.rows.withColumn("meta", F.lit(meta)).write.mode("overwrite").parquet(path)
+    _save(g.rows, {"limit_a": g.limit_a, "limit_b": g.limit_b, "m": g.m, "n": g.n, "bits": g.bits, "probes": g.probes}, path)
 
 
 def load_grid(spark: SparkSession, path: str) -> Grid:
-    rows = spark.read.parquet(path)
-    return Grid(rows.drop("meta"), **{"limit_a": None, "limit_b": None, **_meta(rows)})
+    rows, meta = _load(spark, path)
+    return Grid(rows, **meta)
+
+
+def save_synopsis(s: FactSynopsis, path: str) -> None:
+    """Both sketches and the grid: what is computed once per fact table."""
+    save_sketch(s.a, f"{path}/a")
+    save_sketch(s.b, f"{path}/b")
+    save_grid(s.grid, f"{path}/grid")
+
+
+def load_synopsis(spark: SparkSession, path: str) -> FactSynopsis:
+    return FactSynopsis(load_sketch(spark, f"{path}/a"), load_sketch(spark, f"{path}/b"), load_grid(spark, f"{path}/grid"))
+
+
+def saved(s: FactSynopsis, path: str) -> FactSynopsis:
+    """The synopsis, saved and loaded: estimates from it read the saved rows and not the fact."""
+    save_synopsis(s, path)
+    return load_synopsis(s.a.rows.sparkSession, path)

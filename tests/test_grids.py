@@ -85,6 +85,50 @@ def test_both_sides_give_the_same_estimate(star):
     assert one.tracked_pairs == n and one.size_estimate > 0
 
 
+@pytest.mark.parametrize("name,where", [("star_complete_side", "l_suppkey < 3"), ("star_point_predicate", "l_suppkey = 5")])
+def test_narrow_sides_are_near_the_truth(spark, name, where):
+    """A side whose keys are all tracked is not scaled, also where a predicate leaves one key of it: within a tenth of the distinct pairs."""
+    from joinsketch.plans.queries import QUERIES
+    from joinsketch.sources.tables import table
+
+    sf = "/root/testdata/sf0.01"
+    true = table(spark, sf, "lineitem").filter(where).select("l_partkey", "l_suppkey").distinct().count()
+    row = QUERIES[name](spark, sf).first()
+    assert row.status == "ok" and row.size_estimate == pytest.approx(true, rel=0.1)
+
+
+def test_saved_synopsis_reads_no_fact(spark, small, star, tmp_path):
+    from joinsketch.sources import catalog
+
+    _, syn = star
+    catalog.save_synopsis(syn, str(tmp_path / "s"))
+    got = catalog.load_synopsis(spark, str(tmp_path / "s"))
+    assert (got.a.k, got.a.salt, got.a.complete, got.grid.limit_a) == (syn.a.k, syn.a.salt, syn.a.complete, syn.grid.limit_a)
+    online = starjoin.estimate_star(got, syn.a, syn.b)
+    assert "lineitem" not in online._jdf.queryExecution().executedPlan().toString()
+    assert tuple(online.first()) == tuple(starjoin.estimate_star(syn, syn.a, syn.b).first())
+
+
+def test_complete_at_just_k(spark):
+    df = spark.createDataFrame([(i % 4,) for i in range(12)], "x bigint")
+    assert bottomk.measured(df, "x", 4).complete and not bottomk.measured(df, "x", 3).complete
+
+
+@pytest.mark.parametrize("tiles", [None, 10])
+def test_empty_fact(spark, tmp_path, tiles):
+    from joinsketch.sources import catalog
+
+    fact = spark.createDataFrame([], "a bigint, b bigint")
+    syn = starjoin.summarise(fact, "a", "b", 10, tiles=tiles)
+    catalog.save_synopsis(syn, str(tmp_path / "e"))
+    loaded = catalog.load_synopsis(spark, str(tmp_path / "e"))
+    assert loaded.grid.m == tiles and loaded.grid.rows.count() == 0
+    other = spark.createDataFrame([(7.0,)], "size_estimate double")
+    dim = bottomk.measured(spark.range(3), "id", 10, salt="a|")
+    row = starjoin.estimate_star(loaded, dim, bottomk.measured(spark.range(3), "id", 10, salt="b|"), fallback=other).first()
+    assert (row.size_estimate, row.status) == (7.0, "fallback")
+
+
 def test_guards(spark, star):
     _, syn = star
     nothing = bottomk.build(spark.createDataFrame([], "x bigint"), "x", 50, salt="a|")
