@@ -23,7 +23,9 @@ from .components import components
 WIDTH, LEAST, OUT_OF = 5, 4, 5
 SEED = 42
 #: Texts whose shingles are counted, and the most frequent ones that are remembered.
-SAMPLE, FREQUENT = 32_000, 400_000
+SAMPLE, FREQUENT = 16_000, 200_000
+#: Texts that a worker holds as shingles at a time.
+LOT = 512
 #: Early keys that are asked of a pair where similar sets share as many.
 ASKED = 3
 #: Pairs held before they leave, and one in how many shingles is used to find large groups first.
@@ -77,14 +79,19 @@ def _early(m, n, i, j):
     return np.minimum(m - i, n - j) + _asked(m, n) - 1 >= _need(m, n)
 
 
+def _lots(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The batches in slices of at most LOT rows, so that memory follows a slice."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, LOT):
+            yield batch.slice(at, LOT)
+
+
 def frequent(nodes: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     """Shingles that occur in two texts or more of a sample, sorted, and their counts: bounded, whatever the corpus."""
 
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            sets = [shingles(t) for t in batch["text"].to_pylist()]
-            if sets:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(sets).view(np.int64))], ["s"])
+        for t in _lots(batches):
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([shingles(x) for x in t["text"].to_pylist()]).view(np.int64))], ["s"])
 
     every = max(1, nodes.count() // SAMPLE)
     counts = nodes.filter(F.pmod(F.xxhash64("node"), F.lit(every)) == 0).select("text").mapInArrow(emit, "s bigint").groupBy("s").agg(F.count(F.lit(1)).alias("n"))
@@ -99,21 +106,19 @@ def prefixes(nodes: DataFrame, hot: tuple[np.ndarray, np.ndarray]) -> DataFrame:
     found, times = hot
 
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for at in range(0, batch.num_rows, 1024):
-                t = batch.slice(at, 1024)
-                keys, sizes, texts = [], [], t["text"].to_pylist()
-                for text in texts:
-                    s = shingles(text)
-                    sizes.append(len(s))
-                    if len(found):
-                        near = np.minimum(np.searchsorted(found, s), len(found) - 1)
-                        s = s[np.argsort(np.where(found[near] == s, times[near], 0), kind="stable")]
-                    keys.append(s[: len(s) - -(-LEAST * len(s) // OUT_OF) + 1])
-                many = np.array([len(k) for k in keys])
-                places = np.concatenate([np.arange(n, dtype=np.int32) for n in many])
-                columns = [np.concatenate(keys).view(np.int64), np.repeat(t["node"].to_numpy(), many), np.repeat(np.array(sizes, np.int32), many), places]
-                yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], ["key", "node", "size", "place"])
+        for t in _lots(batches):
+            keys, sizes = [], []
+            for text in t["text"].to_pylist():
+                s = shingles(text)
+                sizes.append(len(s))
+                if len(found):
+                    near = np.minimum(np.searchsorted(found, s), len(found) - 1)
+                    s = s[np.argsort(np.where(found[near] == s, times[near], 0), kind="stable")]
+                keys.append(s[: len(s) - -(-LEAST * len(s) // OUT_OF) + 1])
+            many = np.array([len(k) for k in keys])
+            places = np.concatenate([np.arange(n, dtype=np.int32) for n in many])
+            columns = [np.concatenate(keys).view(np.int64), np.repeat(t["node"].to_numpy(), many), np.repeat(np.array(sizes, np.int32), many), places]
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], ["key", "node", "size", "place"])
 
     return nodes.select("node", "text").mapInArrow(emit, "key bigint, node bigint, size int, place int")
 
@@ -215,7 +220,7 @@ def verified(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         first, mine = None, None
-        for batch in batches:
+        for batch in _lots(batches):
             a, b = [], []
             for x, part, node, text in zip(*(batch[c].to_pylist() for c in ("a", "part", "node", "text")), strict=True):
                 if (x, part) != first:
