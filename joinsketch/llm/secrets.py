@@ -79,20 +79,20 @@ def ownership(candidates: DataFrame, value_hash: str, owner: str, repository: st
     return by_owner.groupBy("hash").agg(F.sum("n").alias("n"), F.count("owner").alias("owners"), F.sum("repositories").alias("repositories"))
 
 
-def scan(df: DataFrame, key: str, text: str, owner: str, repository: str, copied_from: int = 3) -> DataFrame:
+def scan(df: DataFrame, key: str, text: str, owner: str, repository: str, copied_from: int = 3, copied_to: int = 6) -> DataFrame:
     """Per row of df: key, n (its number of spans per kind, a map) and spans with a verdict each.
 
     spans is array<struct<start, stop, kind, verdict>> by start and order of KINDS. verdict is 'example' when
-    copied_from or more owners hold the same value, else 'live'. Spans of FORMATS that are examples are left out;
+    copied_from or more owners, or copied_to or more repositories, hold the same value, else 'live'. Spans of FORMATS that are examples are left out;
     those of the base stay. Null text: no spans. A null owner or repository counts as no owner or one repository.
-    Repeated rows and keys each keep their own result row. Of the values only hashes are kept and compared.
+    Repeated rows and keys each keep their own result row; an empty table gives an empty result; texts may be of any length. Of the values only hashes are kept and compared.
     """
     name = fresh(df, "_cands")[0]
     found = find_candidates(df, text, name)
     slim = cut(found.select(col(key).alias("k"), col(owner).alias("o"), col(repository).alias("r"), F.col(name).alias("cands")).withColumn("id", F.monotonically_increasing_id()))
     some = slim.filter(F.size("cands") > 0)
     seen = some.select("id", "o", "r", F.explode("cands.hash").alias("h"))
-    copied = ownership(seen, "h", "o", "r").filter(F.col("owners") >= copied_from).select(F.col("hash").alias("h"))
+    copied = ownership(seen, "h", "o", "r").filter((F.col("owners") >= copied_from) | (F.col("repositories") >= copied_to)).select(F.col("hash").alias("h"))
     examples = seen.select("id", "h").distinct().join(copied, "h").groupBy("id").agg(F.collect_set("h").alias("examples"))
     order, base = F.array(*[F.lit(k) for k in KINDS]), [k for k, *_ in BASE]
 
@@ -115,6 +115,7 @@ def span_text(spans: Column) -> Column:
 
 
 def op7_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Secrets of all documents; owner is the source, repository the source and language. A null text holds none."""
     docs = read(spark, sf_dir, "documents").select("doc_id", "text", "source", F.concat_ws("/", "source", "lang").alias("repository"))
     found = scan(docs, "doc_id", "text", "source", "repository")
     kinds = [k for k, *_ in BASE]
