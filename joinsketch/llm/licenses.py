@@ -17,7 +17,9 @@ TEMPLATES = {
     "BSD-3-Clause": "redistribution and use in source and binary forms under the bsd 3-clause license",
     "CC-BY-4.0": "licensed under cc by 4.0 creative commons attribution",
     "CC-BY-NC-4.0": "licensed under cc by-nc 4.0",
+    "GPL-2.0": "this work is licensed under the gnu general public license version 2",
     "GPL-3.0": "this work is licensed under the gnu general public license version 3",
+    "LGPL-2.1": "licensed under the gnu lesser general public license version 2.1",
     "LGPL-3.0": "licensed under the gnu lesser general public license version 3",
     "MIT": "released under the mit license",
     "MPL-2.0": "subject to the terms of the mozilla public license v. 2.0",
@@ -72,12 +74,11 @@ def scan_tree(df: DataFrame, path: str, text: str, templates: dict[str, str] = T
 
     A file with a line like a template has that licence. Others inherit from the nearest directory above them that
     holds a licence file (by name) with a licence; of several, the most frequent, then the first by name. A null
-    path lies in the root directory. Null and empty texts have no licence of their own. Repeated rows each stay.
+    path lies in the root directory. Null and empty texts have no licence of their own. Repeated rows each stay; an empty
+    table stays empty. Where df has a column of such a name, the new one ends in an underscore.
     """
     row, folder = fresh(df, "_row", "_folder")
-    names = {"own_licence", "own_score", "licence", "via"} & {c.lower() for c in df.columns}
-    if names:
-        raise ValueError(f"df has columns named {sorted(names)}")
+    given = fresh(df.drop(text), "own_licence", "own_score", "licence", "via")
     p = F.coalesce(col(path), F.lit(""))
     placed = df.withColumn(row, F.monotonically_increasing_id()).withColumn(folder, _parent(p))
     cues = cut(placed.filter(F.rlike(F.coalesce(col(text), F.lit("")), F.lit(CUE))).select(row, col(path).alias("path"), F.col(folder).alias("folder"), col(text).alias("text")))
@@ -88,11 +89,13 @@ def scan_tree(df: DataFrame, path: str, text: str, templates: dict[str, str] = T
     above = F.transform(F.sequence(F.lit(0), F.when(F.col("folder") == "", 0).otherwise(F.size(steps))), lambda i: F.array_join(F.slice(steps, 1, i), "/"))
     ways = placed.select(F.col(folder).alias("folder")).distinct().select("folder", F.posexplode(above).alias("depth", "above"))
     inherited = ways.join(by_folder.withColumnRenamed("folder", "above"), "above").groupBy("folder").agg(F.max(F.struct("depth", "given"))["given"].alias("inherited"))
-    own = found.select(F.col(row).alias("r2"), F.col("licence").alias("own_licence"), F.col("score").alias("own_score"))
-    slim = placed.drop(text).join(own, F.col(row) == F.col("r2"), "left").join(inherited.select(F.col("folder").alias("f2"), "inherited"), F.col(folder) == F.col("f2"), "left")
-    via = F.when(F.col("own_licence").isNotNull(), "header").when(F.col("inherited").isNotNull(), "directory")
+    r2, f2, inherited_name, *own_names = fresh(placed, "_r2", "_f2", "_inherited", "_own_licence", "_own_score")
+    own = found.select(F.col(row).alias(r2), F.col("licence").alias(own_names[0]), F.col("score").alias(own_names[1]))
+    slim = placed.drop(text).join(own, F.col(row) == F.col(r2), "left").join(inherited.select(F.col("folder").alias(f2), F.col("inherited").alias(inherited_name)), F.col(folder) == F.col(f2), "left")
+    via = F.when(F.col(own_names[0]).isNotNull(), "header").when(F.col(inherited_name).isNotNull(), "directory")
     keep = [col(c) for c in df.columns if c != text]
-    return slim.select(*keep, "own_licence", "own_score", F.coalesce("own_licence", "inherited").alias("licence"), via.alias("via"))
+    found_here, score = own_names
+    return slim.select(*keep, F.col(found_here).alias(given[0]), F.col(score).alias(given[1]), F.coalesce(found_here, inherited_name).alias(given[2]), via.alias(given[3]))
 
 
 def op6_licence_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
