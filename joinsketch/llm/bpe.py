@@ -291,6 +291,7 @@ def digest_column(text: Column, path: str = RANKS_PATH) -> Column:
 
 
 def op5_bpe_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Number of tokens, digest of the ids and digest of the bytes they decode to, of every document; a null text is an empty one."""
     ship(spark)
     docs = read(spark, sf_dir, "documents").select("doc_id", digest_column(F.col("text")).alias("d"))
     return docs.select("doc_id", F.col("d.n").alias("n_tokens"), "d.ids_sha256", "d.decoded_sha256")

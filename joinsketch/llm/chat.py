@@ -53,6 +53,7 @@ def rotate(df: DataFrame, conv: str = "conv_id", turn: str = "turn", role: str =
 
 
 def op8_perspective_rotation(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All conversations from the perspective of each of their speakers."""
     return rotate(read(spark, sf_dir, "conversations"))
 
 

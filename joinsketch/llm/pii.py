@@ -240,6 +240,7 @@ def redact_documents(df: DataFrame, text: str = "text", n_chars: str | None = "n
 
 
 def op4_pii_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Personal data of every document: counts and digest of the base kinds, and all spans; a null text is an empty one."""
     ship(spark)
     docs = read(spark, sf_dir, "documents").select("doc_id", spans_column(F.col("text")).alias("spans"))
     parts = F.filter(F.split("spans", ","), lambda s: s != "")

@@ -15,4 +15,4 @@ QUERIES = {
     "op10_simhash_groups": simhash.op10_simhash_groups,
 }
 
-ORACLES: dict[str, str] = {"op6_licence_scan": licenses.ORACLE, "op8_perspective_rotation": chat.ORACLE}
+ORACLES: dict[str, str] = {"op3_topk_search": topk.ORACLE, "op6_licence_scan": licenses.ORACLE, "op8_perspective_rotation": chat.ORACLE}

@@ -112,5 +112,18 @@ def search(vectors: DataFrame, queries_where, key: str = "vec_id", vector: str =
     return ranked.select("query_id", "rank", "vec_id", "score")
 
 
+ORACLE = """
+WITH v AS MATERIALIZED (
+  SELECT vec_id, list_transform(embedding, lambda x: floor(256 * x::DOUBLE)) AS v, row_number() OVER () AS u
+  FROM embeddings WHERE vec_id IS NOT NULL AND len(embedding) > 0 AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
+s AS (
+  SELECT q.vec_id AS query_id, q.u AS own, r.vec_id, r.u, list_inner_product(q.v, r.v)::BIGINT AS score
+  FROM v q JOIN v r ON q.u <> r.u AND len(q.v) = len(r.v) WHERE q.vec_id % 50 = 0)
+SELECT query_id, rank::INT AS rank, vec_id, score
+FROM (SELECT *, row_number() OVER (PARTITION BY own ORDER BY score DESC, vec_id, u) AS rank FROM s) WHERE rank <= 5
+"""
+
+
 def op3_topk_search(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The 5 best rows of every vector whose vec_id is divisible by 50, by whole-number inner product; vectors that are null or hold a null or a non-finite component take no part."""
     return search(read(spark, sf_dir, "embeddings"), lambda v: v % 50 == 0)

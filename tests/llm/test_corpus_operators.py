@@ -268,7 +268,7 @@ def test_bounds_hold():
 @pytest.mark.parametrize("name", sorted(registry.ORACLES))
 def test_oracles(spark, small, name):
     con = duckdb.connect()
-    for t in ("documents", "conversations"):
+    for t in ("documents", "conversations", "embeddings"):
         con.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('{small}/{t}.parquet')")
     got = registry.QUERIES[name](spark, small)
     columns = ", ".join(f'"{c}"' for c in got.columns)
@@ -285,6 +285,12 @@ def test_licence_inheritance(spark):
     assert licenses.scan_tree(spark.createDataFrame([], "path string, text string"), "path", "text").count() == 0
 
 
+def test_licence_versions_and_clashing_names(spark):
+    rows = [("a/x.c", "This work is licensed under the GNU General Public License version 2", "v"), ("a/y.c", "This work is licensed under the GNU General Public License, version 3.", None)]
+    got = {r.path: (r.licence_, r.licence) for r in licenses.scan_tree(spark.createDataFrame(rows, "path string, text string, licence string"), "path", "text").collect()}
+    assert got == {"a/x.c": ("GPL-2.0", "v"), "a/y.c": ("GPL-3.0", None)}
+
+
 def test_rotation(spark):
     rows = [(1, 0, "system", "be kind"), (1, 1, "ann", "hi"), (1, 2, "bob", "hello"), (1, 600, "ann", None), (2, 0, "system", "x"), (None, None, None, "y"), (1, 2, "bob", "hello")]
     got = chat.rotate(spark.createDataFrame(rows, "conv_id bigint, turn bigint, role string, text string")).collect()

@@ -248,6 +248,13 @@ def test_ownership_tells_examples_from_live_ones(spark):
     assert verdicts[20] == [("hex", "example")] and ("github", "live") in verdicts[30]
 
 
+def test_repositories_alone_decide(spark):
+    """One owner's value in six repositories is widely copied, in five it is not."""
+    rows = [(i, "token = spreadvalue123", "me", f"r{i}") for i in range(6)] + [(10 + i, "token = fewvalues12345", "me", f"r{i}") for i in range(5)]
+    found = secrets.scan(spark.createDataFrame(rows, "id bigint, text string, owner string, repo string"), "id", "text", "owner", "repo").collect()
+    assert {s.verdict for r in found if r.id < 10 for s in r.spans} == {"example"} and {s.verdict for r in found if r.id >= 10 for s in r.spans} == {"live"}
+
+
 # --- packing ----------------------------------------------------------------------------------------------------
 def test_pieces_and_packing(spark, docs, odd):
     tokenizer = Tokenizer.from_file(packing.TOKENIZER_PATH)
