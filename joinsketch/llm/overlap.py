@@ -27,9 +27,9 @@ SAMPLE, FREQUENT = 16_000, 200_000
 #: Texts that a worker holds as shingles at a time.
 LOT = 512
 #: Early keys that are asked of a pair where similar sets share as many.
-ASKED = 3
+ASKED = 2
 #: Pairs held before they leave, and one in how many shingles is used to find large groups first.
-HELD, FIRST = 500_000, 4
+HELD, FIRST = 500_000, 2
 #: Parts into which the partners of one text are split for comparison.
 PARTS = 64
 _FACTORS = [np.uint64(xxhash.xxh64_intdigest(b"place %d" % i) | 1) for i in range(WIDTH + 1)]
