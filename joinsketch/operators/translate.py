@@ -19,11 +19,12 @@ WEIGHTS = ("pairs", "counts", "products")
 
 @dataclass(frozen=True)
 class Translated:
-    """pairs: (ha, hb, w) that passed; a and b: the output sketches."""
+    """pairs: (ha, hb, w) that passed; a and b: the output sketches; grid: what they were translated through."""
 
     pairs: DataFrame
     a: Sketch
     b: Sketch
+    grid: Grid
 
 
 def _covers(grid: Grid, mask: str, h: str):
@@ -68,7 +69,7 @@ def check_limits(grid: Grid, a: Sketch, b: Sketch) -> None:
 def translate(grid: Grid, a: Sketch, b: Sketch, weights: str = "pairs") -> Translated:
     pairs = seen_pairs(grid, a.rows, b.rows).select("ha", "hb", weight(weights).alias("w"))
     side = lambda s, c: s.like(pairs.groupBy(F.col(c).alias("h")).agg(F.sum("w").cast("bigint").alias("mult")), None)
-    return Translated(pairs, side(a, "ha"), side(b, "hb"))
+    return Translated(pairs, side(a, "ha"), side(b, "hb"), grid)
 
 
 def translate_nested(grid: Grid, a: Sketch, b: Sketch) -> DataFrame:

@@ -232,6 +232,40 @@ def lemma(s, d, y, tiles=None):
     return sa, sb, translate.translate(grid, sa, sb)
 
 
+TILES = 1000
+_tile = lambda h, limit: O.tile(h, limit, TILES)
+
+
+@query("ex1_tiled_grid", f"""WITH th AS MATERIALIZED (SELECT {O.hashed('a', 'a|')} AS ha, {O.hashed('b', 'b|')} AS hb FROM {_THOUSAND}), ys(y) AS (VALUES {', '.join(f'({y}::DOUBLE)' for y in YS)}),
+sa AS MATERIALIZED (SELECT DISTINCT ha FROM th ORDER BY ha LIMIT 300), rb AS MATERIALIZED (SELECT hb, row_number() OVER (ORDER BY hb) AS r FROM (SELECT DISTINCT hb FROM th)),
+sb AS MATERIALIZED (SELECT y, hb FROM ys JOIN rb ON r <= round(1000 * y)::INT), lim AS MATERIALIZED (SELECT y, (SELECT max(ha) FROM sa) AS la, max(hb) AS lb FROM sb GROUP BY 1),
+grid AS MATERIALIZED (SELECT DISTINCT y, la, lb, ha, hb FROM th, lim WHERE ha <= la AND hb <= lb),
+tiles AS MATERIALIZED (SELECT y, {_tile('ha', 'la')} AS tr, {_tile('hb', 'lb')} AS tc, bit_or({O.mask('ha', 32)}) AS ma, bit_or({O.mask('hb', 32)}) AS mb FROM grid GROUP BY 1, 2, 3),
+side_a AS (SELECT y, ha, {_tile('ha', 'la')} AS tr FROM sa, lim), side_b AS (SELECT y, hb, {_tile('hb', 'lb')} AS tc FROM sb JOIN lim USING (y)),
+p AS (SELECT y, ha, hb FROM tiles JOIN side_a USING (y, tr) JOIN side_b USING (y, tc) WHERE ma & {O.mask('ha', 32)} <> 0 AND mb & {O.mask('hb', 32)} <> 0),
+g AS (SELECT y, count(*) AS m, count(DISTINCT ha) AS na, max((ha + 1) / {O.UNIT}) AS ta, count(DISTINCT hb) AS nb, max((hb + 1) / {O.UNIT}) AS tb FROM p GROUP BY 1),
+c AS (SELECT y, m::DOUBLE / na * (na - 1) / ta AS c_a, m::DOUBLE / nb * (nb - 1) / tb AS c_b, m AS passed FROM g)
+SELECT y, round(c_a, 6) AS c_a, round(c_a / y, 6) AS c_a_scaled, round(c_b, 6) AS c_b, round(c_b / 0.3, 6) AS c_b_scaled, inserts, used_tiles, passed
+FROM c JOIN (SELECT y, count(*) AS inserts FROM grid GROUP BY 1) USING (y) JOIN (SELECT y, count(*) AS used_tiles FROM tiles GROUP BY 1) USING (y)""")
+def ex1_tiled_grid(s, d):
+    """The first experiment by the engine itself: sketches, a grid of as many tiles a side as keys, translation."""
+    rows = [tiled_row(s, d, y) for y in YS]
+    found = rows[0]
+    for more in rows[1:]:
+        found = found.unionByName(more)
+    return r6(found)
+
+
+def tiled_row(s, d, y):
+    sa, sb, out = lemma(s, d, y, TILES)
+    la, lb = out.grid.limit_a, out.grid.limit_b
+    pairs = pairgrid.clip(pairgrid.hash_pairs(thousand(s, d), "a", "b", "a|", "b|"), la, lb).distinct()
+    count = lambda df, name: df.agg(F.count(F.lit(1)).alias(name))
+    sides = starjoin.unscaled(out.a).withColumnRenamed("size_estimate", "c_a").crossJoin(starjoin.unscaled(out.b).withColumnRenamed("size_estimate", "c_b"))
+    row = sides.crossJoin(count(pairs, "inserts")).crossJoin(count(out.grid.rows, "used_tiles")).crossJoin(count(out.pairs, "passed"))
+    return row.select(F.lit(y).alias("y"), "c_a", (F.col("c_a") / y).alias("c_a_scaled"), "c_b", (F.col("c_b") / 0.3).alias("c_b_scaled"), "inserts", "used_tiles", "passed")
+
+
 _TH = lambda y: f"""th AS MATERIALIZED (SELECT {O.hashed('a', 'a|')} AS ha, {O.hashed('b', 'b|')} AS hb FROM {_THOUSAND}),
 k AS MATERIALIZED (SELECT ha, hb FROM th WHERE ha <= (SELECT max(ha) FROM (SELECT ha FROM th ORDER BY ha LIMIT 300)) AND hb <= (SELECT max(hb) FROM (SELECT hb FROM th ORDER BY hb LIMIT {round(1000 * y)})))"""
 query("lemma_full_side", f"WITH {_TH(1.0)} SELECT ha AS h, count(*)::BIGINT AS mult FROM k GROUP BY 1")(lambda s, d: lemma(s, d, 1.0)[2].a.rows)
@@ -271,6 +305,26 @@ def bias_mc(s, d):
     return found.select("runs", *[F.round(c, 4).alias(c) for c in ("mean_estimate", "bias", "standard_error")])
 
 
+_key = lambda side: f"CAST('0x' || substr(md5(i || '{side}' || a), 1, 13) AS BIGINT)"
+
+
+@query("bias_translation", f"""WITH h AS (SELECT i, {_key('a')} AS ha, {_key('b')} AS hb FROM {_THOUSAND}, range(0, {RUNS}) t(i)),
+r AS (SELECT *, row_number() OVER (PARTITION BY i ORDER BY ha) AS ra, row_number() OVER (PARTITION BY i ORDER BY hb) AS rb FROM h),
+e AS (SELECT i, count(*)::DOUBLE AS m, max((ha + 1) / {O.UNIT}) AS ta, max((hb + 1) / {O.UNIT}) AS tb FROM r WHERE ra <= 300 AND rb <= 400 GROUP BY 1),
+c AS (SELECT 'a' AS side, (m - 1) / ta / 0.4 AS e FROM e UNION ALL SELECT 'b', (m - 1) / tb / 0.3 FROM e)
+SELECT side, count(*) AS runs, round(avg(e), 4) AS mean_estimate, round(avg(e) - 1000, 4) AS bias, round(stddev_samp(e) / sqrt(count(*)), 4) AS standard_error FROM c GROUP BY 1""")
+def bias_translation(s, d):
+    """Scaled cardinalities of both sides of a one-to-one relation's lossless grid under many salts; the truth is 1000."""
+    runs = thousand(s, d).select("a", F.explode(F.sequence(F.lit(0), F.lit(RUNS - 1))).alias("i"))
+    h = lambda side: F.conv(F.substring(F.md5(F.concat(F.col("i").cast("string"), F.lit(side), F.col("a").cast("string"))), 1, BITS // 4), 16, 10).cast("bigint")
+    place = lambda c: F.row_number().over(Window.partitionBy("i").orderBy(c))
+    kept = runs.select("i", h("a").alias("ha"), h("b").alias("hb")).withColumn("ra", place("ha")).withColumn("rb", place("hb")).filter("ra <= 300 AND rb <= 400")
+    each = kept.groupBy("i").agg(F.count(F.lit(1)).alias("m"), F.max(unit("ha")).alias("ta"), F.max(unit("hb")).alias("tb"))
+    side = lambda c, top, ratio: each.select(F.lit(c).alias("side"), (E.scale_up(F.col("m"), F.col("m"), F.col(top)) / ratio).alias("estimate"))
+    found = [metrics.bias(side(*x), "estimate", 1000.0).select(F.lit(x[0]).alias("side"), "runs", *[F.round(c, 4).alias(c) for c in ("mean_estimate", "bias", "standard_error")]) for x in (("a", "ta", 0.4), ("b", "tb", 0.3))]
+    return found[0].unionByName(found[1])
+
+
 # --- distinct counts by k -----------------------------------------------------------------------------------------
 @query("k_sweep", " UNION ALL ".join(f"SELECT {k} AS k, round({O.scale_up('p')}, 6) AS distinct_estimate, round({O.scale_up('m')}, 6) AS cardinality_estimate FROM {O.stats(O.sketch('lineitem', 'l_partkey', k))}" for k in (25, 50, 100, 200, 400)))
 def k_sweep(s, d):

@@ -5,8 +5,10 @@ from pyspark.sql import functions as F
 
 from joinsketch.functions import metrics
 from joinsketch.operators import bottomk, pairgrid, setops, starjoin, translate
+from joinsketch.plans.queries import QUERIES
 from joinsketch.plans.sketch_queries import YS, lemma, one_to_one, thousand
 from joinsketch.plans.workloads import STARS, estimates
+from joinsketch.sources.tables import table
 
 
 @pytest.fixture(scope="module")
@@ -88,9 +90,6 @@ def test_both_sides_give_the_same_estimate(star):
 @pytest.mark.parametrize("name,where", [("star_complete_side", "l_suppkey < 3"), ("star_point_predicate", "l_suppkey = 5")])
 def test_narrow_sides_are_near_the_truth(spark, name, where):
     """A side whose keys are all tracked is not scaled, also where a predicate leaves one key of it: within a tenth of the distinct pairs."""
-    from joinsketch.plans.queries import QUERIES
-    from joinsketch.sources.tables import table
-
     sf = "/root/testdata/sf0.01"
     true = table(spark, sf, "lineitem").filter(where).select("l_partkey", "l_suppkey").distinct().count()
     row = QUERIES[name](spark, sf).first()
@@ -139,3 +138,19 @@ def test_guards(spark, star):
         translate.check_limits(syn.grid, wide, syn.b)
     with pytest.raises(ValueError):
         pairgrid.build_tiled(spark.range(1).select(F.col("id").alias("a"), F.col("id").alias("b")), "a", "b", 1, 1, 4096, 10)
+
+
+def test_first_experiment_through_tiles(spark, small):
+    """Scaled estimates stay near the truth of 1000 at every ratio, unscaled ones fall with it; masks pass few pairs too many."""
+    rows = sorted(QUERIES["ex1_tiled_grid"](spark, small).collect(), key=lambda r: r["y"])
+    assert [r["y"] for r in rows] == sorted(YS)
+    for r in rows:
+        expected = 300 * r["y"]
+        assert abs(r["inserts"] - expected) <= 4 * expected**0.5 and r["inserts"] <= r["passed"] <= 1.25 * r["inserts"]
+        assert 750 <= r["c_a_scaled"] <= 1300 and 750 <= r["c_b_scaled"] <= 1300
+    assert all(x["c_a"] < y["c_a"] for x, y in zip(rows, rows[1:]))
+
+
+def test_translation_is_unbiased(spark, small):
+    for r in QUERIES["bias_translation"](spark, small).collect():
+        assert abs(r["bias"]) <= 3 * r["standard_error"]

@@ -14,7 +14,7 @@ from joinsketch.sources.tables import table
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 SOME = [
-    "hash_composite", "sketch_build", "sketch_intersect3", "sketch_product_packed", "est_all_columns", "join2_nation_mn", "ex1_thousand", "grid_tiled", "translate_tiled", "star_lossless", "star_complete_side", "star_point_predicate", "star_fallback", "star_from_saved", "op_save_load_grid", "op_bucketed_write",
+    "hash_composite", "sketch_build", "sketch_intersect3", "sketch_product_packed", "est_all_columns", "join2_nation_mn", "ex1_thousand", "bias_translation", "grid_tiled", "translate_tiled", "star_lossless", "star_complete_side", "star_point_predicate", "star_fallback", "star_from_saved", "op_save_load_grid", "op_bucketed_write",
     "star_band_estimates", "base_histogram", "tile_sweep", "op_join_band", "op_agg_rollup", "op_join_asof", "stream_running_sketch", "stream_sliding", "text_composite",
 ]
 NAMES = sorted(ORACLES) if os.environ.get("ALL_QUERIES") else SOME
