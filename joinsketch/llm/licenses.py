@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from .common import col, cut, fresh, read
 
 # Names of licences and the notice that announces each.
-TEMPLATES = {
+NOTICES = {
     "Apache-2.0": "licensed under the apache license version 2.0",
     "BSD-3-Clause": "redistribution and use in source and binary forms under the bsd 3-clause license",
     "CC-BY-4.0": "licensed under cc by 4.0 creative commons attribution",
@@ -24,24 +24,32 @@ TEMPLATES = {
     "MIT": "released under the mit license",
     "MPL-2.0": "subject to the terms of the mozilla public license v. 2.0",
 }
+
+
+def tags(name: str) -> list[str]:
+    """Identifier lines of a licence; those of the GPL family also say whether later versions apply."""
+    forms = [name, *[f"{name}-{x}" for x in ("only", "or-later") if "GPL" in name]]
+    return [f"SPDX-License-Identifier: {f}" for f in forms]
+
+
+#: Each line of a text is a template of its own.
+TEMPLATES = {name: "\n".join([notice, *tags(name)]) for name, notice in NOTICES.items()}
 CUE = "(?i)licen[cs]e|copyright|spdx"
 TERM = "[a-z0-9]+(?:[.-][a-z0-9]+)*"
 LICENCE_FILE = "(?i)^(?:licen[cs]e|copying|notice)(?:\\..*)?$"
 LEAST_COSINE = 0.6
 
 
-def postings(templates: dict[str, str]) -> tuple[list[tuple[str, str, float]], dict[str, float], float]:
-    """(term, licence, weight in a unit vector), idf per term, and idf of a term that no template has."""
-
-
-    terms = {name: Counter(re.findall(TERM, text.lower())) for name, text in templates.items()}
-    df = Counter(t for c in terms.values() for t in c)
-    idf = {t: math.log((1 + len(terms)) / (1 + n)) + 1 for t, n in df.items()}
+def postings(templates: dict[str, str]) -> tuple[list[tuple[str, str, int, float]], dict[str, float], float]:
+    """(term, licence, number of the template, weight in a unit vector), idf per term, and idf of a term that no template has."""
+    lines = [(name, Counter(re.findall(TERM, line.lower()))) for name, text in templates.items() for line in text.split("\n")]
+    df = Counter(t for _, c in lines for t in c)
+    idf = {t: math.log((1 + len(lines)) / (1 + n)) + 1 for t, n in df.items()}
     rows = []
-    for name, c in terms.items():
+    for i, (name, c) in enumerate(lines):
         norm = math.sqrt(sum((n * idf[t]) ** 2 for t, n in c.items()))
-        rows += [(t, name, n * idf[t] / norm) for t, n in sorted(c.items())]
-    return rows, idf, math.log(1 + len(terms)) + 1
+        rows += [(t, name, i, n * idf[t] / norm) for t, n in sorted(c.items())]
+    return rows, idf, math.log(1 + len(lines)) + 1
 
 
 def scan_headers(df: DataFrame, key: str, text: str, templates: dict[str, str] = TEMPLATES) -> DataFrame:
@@ -52,14 +60,14 @@ def scan_headers(df: DataFrame, key: str, text: str, templates: dict[str, str] =
     """
     spark = df.sparkSession
     rows, idf, unknown = postings(templates)
-    weights = F.broadcast(spark.createDataFrame(rows, "term string, licence string, weight double"))
+    weights = F.broadcast(spark.createDataFrame(rows, "term string, licence string, part int, weight double"))
     scale = F.broadcast(spark.createDataFrame(list(idf.items()), "term string, idf double"))
     lines = F.filter(F.split(F.coalesce(col(text), F.lit("")), "\n"), lambda x: F.rlike(x, F.lit(CUE)))
     cued = df.filter(F.rlike(F.coalesce(col(text), F.lit("")), F.lit(CUE))).select(col(key).alias("k"), F.posexplode(lines).alias("line", "s"))
     counts = cued.select("k", "line", F.explode(F.regexp_extract_all(F.lower("s"), F.lit(f"({TERM})"), F.lit(1))).alias("term")).groupBy("k", "line", "term").agg(F.count(F.lit(1)).alias("n"))
     terms = counts.join(scale, "term", "left").withColumn("w", F.col("n") * F.coalesce("idf", F.lit(unknown)))
     norms = terms.groupBy("k", "line").agg(F.sqrt(F.sum(F.col("w") * F.col("w"))).alias("norm"))
-    dots = terms.join(weights, "term").groupBy("k", "line", "licence").agg(F.sum(F.col("w") * F.col("weight")).alias("dot"))
+    dots = terms.join(weights, "term").groupBy("k", "line", "licence", "part").agg(F.sum(F.col("w") * F.col("weight")).alias("dot"))
     scored = dots.join(norms, ["k", "line"]).select("k", "licence", F.round(F.col("dot") / F.col("norm"), 6).alias("score")).filter(F.col("score") >= LEAST_COSINE)
     best = scored.groupBy("k").agg(F.min(F.struct((-F.col("score")).alias("s"), "licence")).alias("b"))
     return best.select(F.col("k").alias(key), F.col("b.licence").alias("licence"), (-F.col("b.s")).alias("score"))
@@ -109,10 +117,10 @@ def op6_licence_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def _oracle() -> str:
     rows, idf, unknown = postings(TEMPLATES)
-    weights = ", ".join(f"('{t}', '{n}', {w!r}::DOUBLE)" for t, n, w in rows)
+    weights = ", ".join(f"('{t}', '{n}', {i}, {w!r}::DOUBLE)" for t, n, i, w in rows)
     scale = ", ".join(f"('{t}', {w!r}::DOUBLE)" for t, w in idf.items())
     return f"""
-WITH weights(term, licence, weight) AS (VALUES {weights}), scale(term, idf) AS (VALUES {scale}),
+WITH weights(term, licence, part, weight) AS (VALUES {weights}), scale(term, idf) AS (VALUES {scale}),
 tree AS (
   SELECT doc_id, coalesce(text, '') AS text, source || '/' || lang AS folder,
     CASE WHEN coalesce(n_chars < 600 AND regexp_matches(text, '(?i)licen[cs]ed? '), false) THEN 'LICENSE.' || doc_id ELSE doc_id || '.txt' END AS name
@@ -122,7 +130,7 @@ terms AS (SELECT doc_id, line, unnest(regexp_extract_all(lower(s), '{TERM}')) AS
 counted AS (SELECT doc_id, line, term, count(*) AS n FROM terms GROUP BY ALL),
 weighed AS (SELECT c.doc_id, c.line, c.term, c.n * coalesce(s.idf, {unknown!r}) AS w FROM counted c LEFT JOIN scale s USING (term)),
 norms AS (SELECT doc_id, line, sqrt(sum(w * w)) AS norm FROM weighed GROUP BY ALL),
-dots AS (SELECT doc_id, line, licence, sum(w * weight) AS dot FROM weighed JOIN weights USING (term) GROUP BY ALL),
+dots AS (SELECT doc_id, line, licence, part, sum(w * weight) AS dot FROM weighed JOIN weights USING (term) GROUP BY ALL),
 scored AS (SELECT doc_id, licence, round(dot / norm, 6) AS score FROM dots JOIN norms USING (doc_id, line)),
 own AS (SELECT doc_id, licence AS own_licence, score AS own_score FROM scored WHERE score >= {LEAST_COSINE} QUALIFY row_number() OVER (PARTITION BY doc_id ORDER BY score DESC, licence) = 1),
 given AS (

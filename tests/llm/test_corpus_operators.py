@@ -285,6 +285,13 @@ def test_licence_inheritance(spark):
     assert licenses.scan_tree(spark.createDataFrame([], "path string, text string"), "path", "text").count() == 0
 
 
+def test_licence_tags(spark):
+    tagged = [("GPL-2.0-or-later", "GPL-2.0"), ("LGPL-3.0-only", "LGPL-3.0"), ("MIT", "MIT"), ("Apache-2.0", "Apache-2.0"), ("BSD-3-Clause", "BSD-3-Clause"), ("ISC", None)]
+    rows = [(f"{i}/x.c", f"int x;\n/* SPDX-License-Identifier: {tag} */\n") for i, (tag, _) in enumerate(tagged)]
+    got = {r.path: r.licence for r in licenses.scan_tree(spark.createDataFrame(rows, "path string, text string"), "path", "text").collect()}
+    assert got == {f"{i}/x.c": name for i, (_, name) in enumerate(tagged)}
+
+
 def test_licence_versions_and_clashing_names(spark):
     rows = [("a/x.c", "This work is licensed under the GNU General Public License version 2", "v"), ("a/y.c", "This work is licensed under the GNU General Public License, version 3.", None)]
     got = {r.path: (r.licence_, r.licence) for r in licenses.scan_tree(spark.createDataFrame(rows, "path string, text string, licence string"), "path", "text").collect()}
