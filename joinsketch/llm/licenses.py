@@ -25,6 +25,54 @@ NOTICES = {
     "MPL-2.0": "subject to the terms of the mozilla public license v. 2.0",
 }
 
+# Titles of licence files, headers of source files and a paragraph that tells a licence from its kin.
+BODIES = {
+    "Apache-2.0": [
+        "Apache License Version 2.0, January 2004 http://www.apache.org/licenses/",
+        'Licensed under the Apache License, Version 2.0 (the "License"); you may not use this file except in compliance with the License. You may obtain a copy of the License at',
+        'Unless required by applicable law or agreed to in writing, software distributed under the License is distributed on an "AS IS" BASIS, WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied. '
+        "See the License for the specific language governing permissions and limitations under the License.",
+    ],
+    "BSD-3-Clause": [
+        "Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission.",
+    ],
+    "CC-BY-4.0": [
+        "This work is licensed under the Creative Commons Attribution 4.0 International License. To view a copy of this license, visit http://creativecommons.org/licenses/by/4.0/",
+    ],
+    "CC-BY-NC-4.0": [
+        "This work is licensed under the Creative Commons Attribution-NonCommercial 4.0 International License. To view a copy of this license, visit http://creativecommons.org/licenses/by-nc/4.0/",
+    ],
+    "GPL-2.0": [
+        "GNU GENERAL PUBLIC LICENSE Version 2, June 1991",
+        "This program is free software; you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation; "
+        "either version 2 of the License, or (at your option) any later version.",
+    ],
+    "GPL-3.0": [
+        "GNU GENERAL PUBLIC LICENSE Version 3, 29 June 2007",
+        "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, "
+        "either version 3 of the License, or (at your option) any later version.",
+    ],
+    "LGPL-2.1": [
+        "GNU LESSER GENERAL PUBLIC LICENSE Version 2.1, February 1999",
+        "This library is free software; you can redistribute it and/or modify it under the terms of the GNU Lesser General Public License as published by the Free Software Foundation; "
+        "either version 2.1 of the License, or (at your option) any later version.",
+    ],
+    "LGPL-3.0": [
+        "GNU LESSER GENERAL PUBLIC LICENSE Version 3, 29 June 2007",
+        "This library is free software: you can redistribute it and/or modify it under the terms of the GNU Lesser General Public License as published by the Free Software Foundation, "
+        "either version 3 of the License, or (at your option) any later version.",
+    ],
+    "MIT": [
+        'Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the "Software"), to deal in the Software without restriction, '
+        "including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, "
+        "subject to the following conditions:",
+    ],
+    "MPL-2.0": [
+        "Mozilla Public License Version 2.0",
+        "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0. If a copy of the MPL was not distributed with this file, You can obtain one at http://mozilla.org/MPL/2.0/.",
+    ],
+}
+
 
 def tags(name: str) -> list[str]:
     """Identifier lines of a licence; those of the GPL family also say whether later versions apply."""
@@ -33,8 +81,10 @@ def tags(name: str) -> list[str]:
 
 
 #: Each line of a text is a template of its own.
-TEMPLATES = {name: "\n".join([notice, *tags(name)]) for name, notice in NOTICES.items()}
+TEMPLATES = {name: "\n".join([notice, *tags(name), *BODIES[name]]) for name, notice in NOTICES.items()}
 CUE = "(?i)licen[cs]e|copyright|spdx"
+#: What lies between two paragraphs: lines without a letter or digit, such as an empty line of a comment.
+GAP = "\n[^A-Za-z0-9]*\n"
 TERM = "[a-z0-9]+(?:[.-][a-z0-9]+)*"
 LICENCE_FILE = "(?i)^(?:licen[cs]e|copying|notice)(?:\\..*)?$"
 LEAST_COSINE = 0.6
@@ -53,17 +103,19 @@ def postings(templates: dict[str, str]) -> tuple[list[tuple[str, str, int, float
 
 
 def scan_headers(df: DataFrame, key: str, text: str, templates: dict[str, str] = TEMPLATES) -> DataFrame:
-    """(key, licence, score) for rows of unique key that hold a line like a template: the best line's best licence.
+    """(key, licence, score) for rows of unique key that hold a line or paragraph like a template: the best one's best licence.
 
-    Lines with a cue are cut into terms and meet the postings of the templates by a join on the term; the postings
-    are a constant table of a few hundred rows at most.
+    Lines with a cue, and paragraphs of several lines with one, are cut into terms and meet the postings of the
+    templates by a join on the term; the postings are a constant table of a few hundred rows.
     """
     spark = df.sparkSession
     rows, idf, unknown = postings(templates)
     weights = F.broadcast(spark.createDataFrame(rows, "term string, licence string, part int, weight double"))
     scale = F.broadcast(spark.createDataFrame(list(idf.items()), "term string, idf double"))
-    lines = F.filter(F.split(F.coalesce(col(text), F.lit("")), "\n"), lambda x: F.rlike(x, F.lit(CUE)))
-    cued = df.filter(F.rlike(F.coalesce(col(text), F.lit("")), F.lit(CUE))).select(col(key).alias("k"), F.posexplode(lines).alias("line", "s"))
+    whole = F.coalesce(col(text), F.lit(""))
+    paragraphs = F.filter(F.split(whole, GAP), lambda x: F.contains(x, F.lit("\n")))
+    lines = F.filter(F.concat(F.split(whole, "\n"), paragraphs), lambda x: F.rlike(x, F.lit(CUE)))
+    cued = df.filter(F.rlike(whole, F.lit(CUE))).select(col(key).alias("k"), F.posexplode(lines).alias("line", "s"))
     counts = cued.select("k", "line", F.explode(F.regexp_extract_all(F.lower("s"), F.lit(f"({TERM})"), F.lit(1))).alias("term")).groupBy("k", "line", "term").agg(F.count(F.lit(1)).alias("n"))
     terms = counts.join(scale, "term", "left").withColumn("w", F.col("n") * F.coalesce("idf", F.lit(unknown)))
     norms = terms.groupBy("k", "line").agg(F.sqrt(F.sum(F.col("w") * F.col("w"))).alias("norm"))
@@ -80,7 +132,7 @@ def _parent(path: Column) -> Column:
 def scan_tree(df: DataFrame, path: str, text: str, templates: dict[str, str] = TEMPLATES) -> DataFrame:
     """Per row of df its columns and own_licence, own_score, licence, via ('header', 'directory' or null).
 
-    A file with a line like a template has that licence. Others inherit from the nearest directory above them that
+    A file with a line or paragraph like a template has that licence. Others inherit from the nearest directory above them that
     holds a licence file (by name) with a licence; of several, the most frequent, then the first by name. A null
     path lies in the root directory. Null and empty texts have no licence of their own. Repeated rows each stay; an empty
     table stays empty. Where df has a column of such a name, the new one ends in an underscore.
@@ -125,7 +177,8 @@ tree AS (
   SELECT doc_id, coalesce(text, '') AS text, source || '/' || lang AS folder,
     CASE WHEN coalesce(n_chars < 600 AND regexp_matches(text, '(?i)licen[cs]ed? '), false) THEN 'LICENSE.' || doc_id ELSE doc_id || '.txt' END AS name
   FROM documents),
-lines AS (SELECT doc_id, unnest(string_split(text, chr(10))) AS s, generate_subscripts(string_split(text, chr(10)), 1) AS line FROM tree WHERE regexp_matches(text, '{CUE}')),
+units AS (SELECT doc_id, list_concat(string_split(text, chr(10)), list_filter(string_split_regex(text, '{GAP}'), lambda x: contains(x, chr(10)))) AS u FROM tree WHERE regexp_matches(text, '{CUE}')),
+lines AS (SELECT doc_id, unnest(u) AS s, generate_subscripts(u, 1) AS line FROM units),
 terms AS (SELECT doc_id, line, unnest(regexp_extract_all(lower(s), '{TERM}')) AS term FROM lines WHERE regexp_matches(s, '{CUE}')),
 counted AS (SELECT doc_id, line, term, count(*) AS n FROM terms GROUP BY ALL),
 weighed AS (SELECT c.doc_id, c.line, c.term, c.n * coalesce(s.idf, {unknown!r}) AS w FROM counted c LEFT JOIN scale s USING (term)),

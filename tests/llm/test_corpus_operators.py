@@ -292,6 +292,60 @@ def test_licence_tags(spark):
     assert got == {f"{i}/x.c": name for i, (_, name) in enumerate(tagged)}
 
 
+APACHE = """#!/bin/sh
+#
+# Licensed under the Apache License, Version 2.0 (the "License");
+# you may not use this file except in compliance with the License.
+# You may obtain a copy of the License at
+#
+#     http://www.apache.org/licenses/LICENSE-2.0
+#
+# Unless required by applicable law or agreed to in writing, software
+# distributed under the License is distributed on an "AS IS" BASIS,
+# WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied.
+
+echo hello
+"""
+MIT = """The software of Foo
+
+Copyright (c) 2020 Foo
+
+Permission is hereby granted, free of charge, to any person obtaining a copy
+of this software and associated documentation files (the "Software"), to deal
+in the Software without restriction, including without limitation the rights
+to use, copy, modify, merge, publish, distribute, sublicense, and/or sell
+copies of the Software, and to permit persons to whom the Software is
+furnished to do so, subject to the following conditions:
+
+The above copyright notice and this permission notice shall be included in all
+copies or substantial portions of the Software.
+"""
+
+
+def gpl(version, what="program", kind=""):
+    return f"""/*
+ * Foo. This {what} is free software; you can redistribute it and/or
+ * modify it under the terms of the GNU {kind}General Public License
+ * as published by the Free Software Foundation; either version {version}
+ * of the License, or (at your option) any later version.
+ */
+int x;
+"""
+
+
+def test_headers_of_several_lines_and_licence_files(spark):
+    texts = {
+        "Apache-2.0": APACHE, "MIT": MIT, "GPL-2.0": gpl("2"), "GPL-3.0": gpl("3"), "LGPL-2.1": gpl("2.1", "library", "Lesser "), "LGPL-3.0": gpl("3", "library", "Lesser "),
+        "MPL-2.0": "// This Source Code Form is subject to the terms of the Mozilla Public\n// License, v. 2.0. If a copy of the MPL was not distributed with this\n// file, You can obtain one at http://mozilla.org/MPL/2.0/.\n",
+    }
+    plain = ["We talked about the licence of the driver\nand about copyright in general,\nthen went home.", "\n" * 50_000 + "licence", "-\n" * 50_000 + "x" * 100_000 + "\nlicence", "版权\n许可\ncopyright"]
+    rows = [(f"{i}/COPYING", t) for i, t in enumerate([*texts.values(), *plain])] + [("1/a/b.c", "int x;")]
+    got = {r.path: (r.licence, r.via) for r in licenses.scan_tree(spark.createDataFrame(rows, "path string, text string"), "path", "text").collect()}
+    assert [got[f"{i}/COPYING"] for i in range(len(texts))] == [(name, "header") for name in texts]
+    assert [got[f"{i + len(texts)}/COPYING"] for i in range(len(plain))] == [(None, None)] * len(plain)
+    assert got["1/a/b.c"] == ("MIT", "directory")
+
+
 def test_licence_versions_and_clashing_names(spark):
     rows = [("a/x.c", "This work is licensed under the GNU General Public License version 2", "v"), ("a/y.c", "This work is licensed under the GNU General Public License, version 3.", None)]
     got = {r.path: (r.licence_, r.licence) for r in licenses.scan_tree(spark.createDataFrame(rows, "path string, text string, licence string"), "path", "text").collect()}
