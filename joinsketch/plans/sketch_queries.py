@@ -176,6 +176,10 @@ query("join2_filtered", two_way_sql("lineitem", "l_partkey", "part", "p_partkey"
 
 
 # --- the first experiment: a one-to-one relation ------------------------------------------------------------------
+#: Ranges of hashes whose ranks are counted apart.
+RANGES = 4096
+
+
 def one_to_one(df, a, b, x, ys, salt_a, salt_b, rows):
     """Per y: translated cardinalities of both sides, scaled and not, and grid inserts; one pass over the relation.
 
@@ -185,7 +189,11 @@ def one_to_one(df, a, b, x, ys, salt_a, salt_b, rows):
     ka = max(1, round(x * rows))
     la = pairs.select("ha").distinct().orderBy("ha").limit(ka).agg(F.max("ha").alias("la"))
     cuts = df.sparkSession.createDataFrame([(y, max(1, round(y * rows))) for y in ys], "y double, kb int")
-    ranked = pairs.select("hb").distinct().withColumn("r", F.row_number().over(Window.orderBy("hb")))
+    # ranks by ranges of hashes: only the counts of the ranges, RANGES rows at most, are ordered in one task
+    ranges = pairs.select("hb").distinct().withColumn("range", F.floor(unit("hb") * RANGES))
+    before = ranges.groupBy("range").agg(F.count(F.lit(1)).alias("n")).select("range", (F.sum("n").over(Window.orderBy("range")) - F.col("n")).alias("before"))
+    within = F.row_number().over(Window.partitionBy("range").orderBy("hb"))
+    ranked = ranges.join(F.broadcast(before), "range").select("hb", (F.col("before") + within).alias("r"))
     lb = cuts.join(ranked, F.col("r") == F.col("kb")).select("y", F.col("hb").alias("lb"))
     kept = pairs.crossJoin(F.broadcast(la)).filter("ha <= la").join(F.broadcast(lb), F.col("hb") <= F.col("lb")).select("y", "ha", "hb").distinct()
     got = kept.groupBy("y").agg(F.count(F.lit(1)).alias("inserts"), F.countDistinct("ha").alias("na"), F.max(unit("ha")).alias("ta"), F.countDistinct("hb").alias("nb"), F.max(unit("hb")).alias("tb"))

@@ -69,7 +69,7 @@ SELECT {O.hashed('user_id', 'u|')} AS ha, {O.hashed('event_type', 't|')} AS hb,
 def stream_grid(s, d):
     e = table(s, d, "events")
     limits = pairgrid.limits(bottomk.build(e, "user_id", 50, salt="u|"), bottomk.build(e, "event_type", 50, salt="t|"))
-    running = RunningGrid("user_id", "event_type", *limits, "u|", "t|")
+    running = RunningGrid(s, "user_id", "event_type", *limits, "u|", "t|")
     each_batch(events_stream(s, d), running)
     return running.grid.rows
 
