@@ -7,6 +7,7 @@ from joinsketch.functions import estimators as E
 from joinsketch.functions.hashing import UNIT, hash_col
 from joinsketch.operators import bottomk, setops
 from joinsketch.operators.bottomk import Sketch
+from joinsketch.plans.queries import QUERIES
 from joinsketch.plans.sketch_queries import EXAMPLE_1, EXAMPLE_R, EXAMPLE_T, literal
 from joinsketch.sources.tables import table
 
@@ -90,3 +91,10 @@ def test_fast_family_estimates(spark):
 def test_empty_sketch(spark):
     s = Sketch(spark.createDataFrame([], "h bigint, mult bigint"), 4)
     assert E.value(E.distinct(s)) == 0 and E.value(E.cardinality(s)) == 0 and E.value(E.tracked_ratio(s)) is None
+
+
+def test_plain_count_is_exact_at_any_size(spark, tmp_path):
+    """Below, at and above the 4000 hashes of the query's sketch; nulls and repeated keys do not count."""
+    for n in (0, 7, 3999, 4000, 9000):
+        spark.range(n).select(F.col("id").alias("s_suppkey")).unionAll(spark.sql("SELECT NULL UNION ALL SELECT id FROM range(5) WHERE id < %d" % n)).write.parquet(f"{tmp_path}/{n}/supplier.parquet")
+        assert E.value(QUERIES["distinct_plain_small"](spark, f"{tmp_path}/{n}")) == n
