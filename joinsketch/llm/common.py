@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import os
 import sys
 import tempfile
@@ -75,6 +76,12 @@ def written(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(T.StructType([T.StructField(f"c{i}", f.dataType) for i, f in enumerate(df.schema)])).parquet(path).toDF(*df.columns)
 
 
+def release(spark: SparkSession) -> None:
+    """Lets the driver find the frames that nothing refers to any more, so that Spark removes the shuffle files of finished steps now."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 #: Rows of a few numbers up to which a table is sent to every task instead of moving wide rows to it.
 SMALL = 500_000
 

@@ -16,7 +16,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, light, ship
+from .common import cut, light, release, ship
 from .components import components
 
 # Fixed values of the contract: words of a shingle, least similarity as a fraction.
@@ -166,15 +166,15 @@ def _met(pairs: DataFrame, share: int = 1) -> DataFrame:
 
 
 def _stars(postings: DataFrame) -> DataFrame:
-    """Likely pairs of each text with the text of a key where the key comes first, for one in FIRST keys.
+    """Likely pairs of each text with the text of a key where the key comes first, of different labels, for one in FIRST keys.
 
     A text that others were made from has few shingles of its own, so that what it shares with its copies comes early in it.
     """
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for key, place, node, size in _whole_keys(batches, ["key", "place", "node", "size"]):
+        for key, place, node, size, label in _whole_keys(batches, ["key", "place", "node", "size", "label"]):
             first = np.searchsorted(key, key)
-            near = np.flatnonzero((node != node[first]) & _possible(size, size[first], place, place[first]))
+            near = np.flatnonzero((label != label[first]) & _possible(size, size[first], place, place[first]))
             if len(near):
                 yield _pair_batch([(node[near], node[first[near]], _least_met(size[near], size[first[near]]))])
 
@@ -238,16 +238,22 @@ def verified(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
     return cut(rows.mapInArrow(compare, "a bigint, b bigint"))
 
 
-def similar_groups(nodes: DataFrame) -> DataFrame:
+def similar_groups(nodes: DataFrame, likely: DataFrame) -> DataFrame:
     """(node, root) for nodes (node bigint, text string, of distinct texts) that chains of similar pairs connect.
 
-    Pairs with the smallest node of a key come first: what they connect need not be compared again, so that a large
-    group of near copies does not leave as its square.
+    likely are pairs (a, b), a < b, that are compared first, then come pairs with the first node of a key: what these
+    connect need not be compared again, so that a large group of near copies does not leave as its square. Both decide
+    on the work, not on the result.
     """
     ship(nodes.sparkSession)
+    likely = cut(likely)
+    release(nodes.sparkSession)
+    similar = verified(likely, nodes)
     postings = prefixes(nodes, frequent(nodes))
-    first = verified(cut(_stars(postings)), nodes)
-    roots = cut(components(first))
-    labelled = postings.join(light(roots), "node", "left").withColumn("label", F.coalesce("root", "node"))
-    second = verified(cut(_rest(labelled)), nodes)
-    return components(first.unionByName(second))
+    for pairs in (_stars, _rest):
+        roots = cut(components(similar))
+        labelled = postings.join(light(roots), "node", "left").withColumn("label", F.coalesce("root", "node"))
+        found = cut(pairs(labelled))
+        release(nodes.sparkSession)
+        similar = similar.unionByName(verified(found, nodes))
+    return components(similar)

@@ -192,19 +192,32 @@ def near_duplicates(df: DataFrame, key: str = "doc_id", text: str = "text", word
     return group(prints, "fp", ["fp"], "fp", bits, "id", "component_id").select(F.col("id").alias(key), "fp", "component_id")
 
 
-def drop_near_duplicates(df: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
+def candidates(nodes: DataFrame, bits: int = 3) -> DataFrame:
+    """Pairs (a, b), a < b, of nodes (node, fp) whose fingerprints differ in at most 3 bits, by their Golay keys: each
+    node with the first one of its fingerprint, and the first ones of different fingerprints as a forest."""
+    firsts = cut(nodes.groupBy("fp").agg(F.min("node").alias("first")))
+    equal = nodes.join(light(firsts), "fp").filter("node > first").select(F.col("first").alias("a"), F.col("node").alias("b"))
+    end = lambda c, name: light(firsts.select(F.col("fp").alias(c), F.col("first").alias(name)))
+    linked = link(firsts, "fp", ["fp"], "fp", bits).join(end("a", "x"), "a").join(end("b", "y"), "b")
+    return equal.unionByName(linked.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct())
+
+
+def drop_near_duplicates(df: DataFrame, key: str = "doc_id", text: str = "text", words: int = 3, bits: int = 3) -> DataFrame:
     """df with one row of each group of exact and near copies: the one of smallest key (of equal ones, the first).
 
-    A pair is linked if, and only if, its sets of five-word shingles have a Jaccard similarity of at least 0.8. Texts
+    Fingerprints that differ in at most 3 bits give the first candidates, the whole sets of five-word shingles decide:
+    a pair is linked if, and only if, they have a Jaccard similarity of at least 0.8. Similar texts whose fingerprints
+    are further apart are found by an exact filter (overlap.py), which only compares what is not connected yet. Texts
     with the same words are one node. Null and blank texts are copies of each other. Columns stay as they are.
     """
     ship(df.sparkSession)
     row, prints = fresh(df, "_row", "_prints")
-    placed = written(df.withColumn(prints, fingerprints_column(col(text), {})).withColumn(row, F.struct(col(key).cast("bigint").alias("k"), F.monotonically_increasing_id().alias("r"))))
-    slim = placed.select(F.col(f"{row}.k").alias("k"), F.col(f"{row}.r").alias("r"), F.col(f"{prints}.same").alias("same"))
-    firsts = cut(slim.groupBy("same").agg(F.min("r").alias("node")))
+    placed = written(df.withColumn(prints, fingerprints_column(col(text), {"fp": (words, SEED)})).withColumn(row, F.struct(col(key).cast("bigint").alias("k"), F.monotonically_increasing_id().alias("r"))))
+    slim = placed.select(F.col(f"{row}.k").alias("k"), F.col(f"{row}.r").alias("r"), F.col(f"{prints}.same").alias("same"), F.col(f"{prints}.fp").alias("fp"))
+    firsts = cut(slim.groupBy("same").agg(F.min("r").alias("node"), F.min("fp").alias("fp")))
     nodes = written(placed.select(F.col(f"{row}.r").alias("node"), col(text).alias("text")).join(light(firsts.select("node")), "node", "left_semi"))
-    found = slim.join(firsts, "same").join(similar_groups(nodes), "node", "left").withColumn("first", F.coalesce("root", "node"))
+    groups = similar_groups(nodes, candidates(firsts.select("node", "fp"), bits))
+    found = slim.select("k", "r", "same").join(firsts, "same").join(groups, "node", "left").withColumn("first", F.coalesce("root", "node"))
     kept = found.groupBy("first").agg(F.min(F.struct(F.col("k").isNull(), "k", "r")).alias("best")).select(F.col("best.r").alias("kept_row"))
     return placed.join(light(cut(kept)), F.col(f"{row}.r") == F.col("kept_row"), "left_semi").select(*[col(c) for c in df.columns])
 

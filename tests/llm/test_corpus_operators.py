@@ -213,6 +213,25 @@ def test_dedup_finds_all_similar_pairs_and_no_others(docs):
     assert kept == sorted(set(root))
 
 
+def test_dedup_starts_from_fingerprints(docs, monkeypatch):
+    """Every pair of texts within 3 bits is connected by the candidates, which come before any other comparison; a similar pair beyond 3 bits goes too."""
+    words = [f"w{i * 7 % 401}" for i in range(800)]
+    texts = [" ".join([*words[:i], "new", *words[i + 1 :]]) for i in range(0, 800, 40)] + [" ".join(words[:680]), " ".join(words), "other words " * 30]
+    prints = [simhash.fingerprint(t.encode().split(), 3) for t in texts]
+    near = [(i, j) for j in range(len(texts)) for i in range(j) if ((prints[i] ^ prints[j]) & (2**64 - 1)).bit_count() <= 3]
+    far = ((prints[20] ^ prints[21]) & (2**64 - 1)).bit_count()
+    asked, compare = [], overlap.verified
+    monkeypatch.setattr(overlap, "verified", lambda pairs, nodes: (asked.append({(r.a, r.b): 0 for r in pairs.collect()}), compare(pairs, nodes))[1])
+    df = docs(list(enumerate(texts))).coalesce(1)
+    kept = sorted(r.doc_id for r in simhash.drop_near_duplicates(df).select("doc_id").collect())
+    assert near and far > 3 and kept == [0, 22]
+    root = list(range(len(texts)))
+    for _ in texts:
+        for a, b in asked[0]:
+            root[a] = root[b] = min(root[a], root[b])
+    assert all(root[i] == root[j] for i, j in near) and any(a != b for a, b in asked[0])
+
+
 @pytest.mark.parametrize("m", [1, 4, 5, 9, 10, 11, 99])
 def test_similar_pairs_are_possible(m):
     """Sizes and places exclude no pair that can reach the threshold, whatever lies behind the shared shingle."""
