@@ -12,6 +12,7 @@ import sys
 import zlib
 from array import array
 from collections.abc import Iterator
+from itertools import pairwise
 
 import numpy as np
 from joinsketch import _tokenizer_assets
@@ -24,6 +25,8 @@ from .common import col, cut, fresh, read, ship, worker_state
 
 TOKENIZER_PATH = _tokenizer_assets.path("byte_bpe_50k.json")
 SEQUENCE, END_ID = 1024, 2
+#: A blank in the tokenizer's names of tokens; parts that are encoded as one text.
+BLANK, TOGETHER = "\u0120", 256
 #: Pieces of one group; a parameter of pack().
 GROUP_ROWS = 16_384
 PIECE_TYPE = "array<struct<start:bigint,length:bigint,ids_crc32:bigint,ids:array<int>>>"
@@ -38,36 +41,46 @@ class PieceEncoder:
 
         self.tokenizer = Tokenizer.from_file(path)
         self.parts: dict[str, bytes] = {}
-        self.units: dict[str, bytes] = {}
-
-    def _units(self, part: str) -> tuple[str, ...]:
-        """Stretches that are encoded apart: plain letters behind a blank end before a comma or full stop."""
-        if part[-1] in ",." and part[0] == " " and part.isascii() and part[1:-1].isalpha():
-            return part[:-1], part[-1]
-        return (part,)
-
-    def _learn(self, missing: list[tuple[str, str]]) -> None:
-        if len(self.units) > TABLE_SIZE:
-            self.units.clear()
-        units = self.units
-        cut = [(key, self._units(text)) for key, text in missing]
-        new = list({u for _, us in cut for u in us if u not in units})
-        for unit, e in zip(new, self.tokenizer.encode_batch_fast(new, add_special_tokens=False), strict=True):
-            units[unit] = _bytes_of(e.ids)
-        for key, us in cut:
-            self.parts[key] = units[us[0]] if len(us) == 1 else units[us[0]] + units[us[1]]
+        vocabulary = self.tokenizer.get_vocab(with_added_tokens=True)
+        #: Per id whether its bytes begin with a blank.
+        self.blank = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.blank[[i for token, i in vocabulary.items() if token[0] in (" ", BLANK)]] = True
+
+    def _encode(self, texts: list[str]) -> Iterator[bytes]:
+        for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False):
+            yield _bytes_of(e.ids)
+
+    def _learn(self, missing: set[str], firsts: set[str]) -> None:
+        """Fills the table for parts (behind a blank) and first parts (their key begins with blanks, as no other part does).
+
+        Parts without white space at their ends and blanks within are encoded many at a time, as one text: in its ids
+        each begins at the only token of it that begins with a blank.
+        """
+        parts = self.parts
+        many = [p for p in missing if p and " " not in p and not p[0].isspace() and not p[-1].isspace()]
+        alone = missing.difference(many) if len(many) < len(missing) else set()
+        lots = [many[i : i + TOGETHER] for i in range(0, len(many), TOGETHER)]
+        for lot, ids in zip(lots, self._encode([" " + " ".join(lot) for lot in lots]), strict=True):
+            at = (4 * np.flatnonzero(self.blank[np.frombuffer(ids, "<u4")])).tolist()
+            if len(at) == len(lot):
+                at.append(len(ids))
+                parts.update(zip(lot, [ids[i:j] for i, j in pairwise(at)], strict=True))
+            else:
+                alone.update(lot)
+        keys = [*alone, *["  " + f for f in firsts]]
+        parts.update(zip(keys, self._encode([*[" " + p for p in alone], *firsts]), strict=True))
 
     def encode_all(self, texts: list[str]) -> Iterator[bytes]:
         for some in in_lots(texts):
             split = [split_at_blanks(t) for t in some]
             firsts = [s.pop(0) for s in split]
-            missing = [(p, " " + p) for p in set().union(*split).difference(self.parts)]
-            # A first part has a key that begins with blanks, as no other part does.
-            missing += [("  " + p, p) for p in set(firsts) if p and "  " + p not in self.parts]
-            if len(self.parts) + len(missing) > TABLE_SIZE:
+            begin = {f for f in firsts if f}
+            used = set().union(*split)
+            missing, new = used.difference(self.parts), {f for f in begin if "  " + f not in self.parts}
+            if len(self.parts) + len(missing) + len(new) > TABLE_SIZE:
                 self.parts.clear()
-                missing = [(p, " " + p) for p in set().union(*split)] + [("  " + p, p) for p in set(firsts) if p]
-            self._learn(missing)
+                missing, new = used, begin
+            self._learn(missing, new)
             for first, rest in zip(firsts, split, strict=True):
                 yield b"".join([*([self.parts["  " + first]] if first else []), *map(self.parts.__getitem__, rest)])
 
