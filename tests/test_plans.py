@@ -81,3 +81,14 @@ def test_whole_band(spark):
     want = con.execute(queries.ORACLES["op_join_band"]).fetchall()
     got = queries.QUERIES["op_join_band"](spark, sf).select("a", "b").collect()
     assert sorted(map(tuple, got)) == sorted(want) and max(a for a, _ in want) > 9000
+
+
+@pytest.mark.parametrize("name,column", [("example_distinct", "l_partkey")])
+def test_given_tables_are_read(spark, small, name, column):
+    """The worked examples' estimates and the parameter grid come from a given table, and agree with the SQL."""
+    df = QUERIES[name](spark, small)
+    assert f"ReadSchema: struct<{column}:bigint>" in plan(df)
+    con = duckdb.connect()
+    for t in ("lineitem", "part", "customer"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('{small}/{t}.parquet')")
+    assert cells(df.collect()) == cells(con.execute(ORACLES[name]).fetchall())
