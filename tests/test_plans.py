@@ -83,7 +83,7 @@ def test_whole_band(spark):
     assert sorted(map(tuple, got)) == sorted(want) and max(a for a, _ in want) > 9000
 
 
-@pytest.mark.parametrize("name,column", [("example_distinct", "l_partkey"), ("example_join", "l_partkey")])
+@pytest.mark.parametrize("name,column", [("example_distinct", "l_partkey"), ("example_join", "l_partkey"), ("op_range_params", "c_custkey")])
 def test_given_tables_are_read(spark, small, name, column):
     """The worked examples' estimates and the parameter grid come from a given table, and agree with the SQL."""
     df = QUERIES[name](spark, small)
